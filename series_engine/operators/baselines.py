@@ -20,7 +20,7 @@ def _queries(queries: DataFrame, n: int, normalise: bool) -> tuple[np.ndarray, n
 
 def _finish(found: DataFrame, ids: np.ndarray, k: int) -> DataFrame:
     w = Window.partitionBy("qi").orderBy(F.round("d2", 9), "series_id")
-    names = F.array(*[F.lit(int(i)) for i in ids])
+    names = F.array(*[F.lit(int(i)).cast("long") for i in ids])
     return found.withColumn("rnk", F.row_number().over(w)).where(F.col("rnk") <= k).select(F.get(names, "qi").alias("query_id"), "rnk", "series_id", F.sqrt("d2").alias("distance"))
 
 

@@ -398,5 +398,5 @@ def survivor_bitmaps(index: SeriesIndex, queries: DataFrame, k: int = 1, mode: s
     everyone = F.array(*[F.lit(i) for i in range(len(q))])
     rows = _bounds_map(index.summary.withColumn("asks", everyone), q, m, best.limits(), mode, ["pos_storage"], True)
     at = F.col("pos_storage") + 1
-    ids = F.array(*[F.lit(int(i)) for i in q.ids])
+    ids = F.array(*[F.lit(int(i)).cast("long") for i in q.ids])
     return rows.groupBy(F.get(ids, "qi").alias("query_id"), F.bitmap_bucket_number(at).alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(at)).alias("bits")).withColumn("survivors", F.bitmap_count("bits"))
