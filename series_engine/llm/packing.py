@@ -107,10 +107,10 @@ def _pack(path: str, end_id: int, window: int, group_tokens: int):
             return pa.record_batch([pa.array(c, t) for c, t in zip(cols, types)], names=_NAMES)
 
         for batch in batches:
-            doc_ids, texts = batch.column("doc_id").to_pylist(), batch.column("text").to_pylist()
-            for at in range(0, len(texts), 512):
+            for at in range(0, batch.num_rows, 512):
+                some = batch.slice(at, 512)
                 sequences = []
-                for doc_id, raw in zip(doc_ids[at : at + 512], enc.encode(texts[at : at + 512])):
+                for doc_id, raw in zip(some.column("doc_id").to_pylist(), enc.encode(some.column("text").to_pylist())):
                     ids = np.append(np.frombuffer(raw, enc.type), enc.type(end_id))
                     cut = len(ids) - len(ids) % window
                     sequences += [(window, [(window, (doc_id, ids, len(ids), 0), start)]) for start in range(0, cut, window)]

@@ -30,6 +30,32 @@ _HEAD = struct.Struct("<4sQQQQ")
 _TABLE = np.dtype([("start", "<u8"), ("low", "<u4"), ("width", "u1"), ("patches", "<u2")])
 
 
+def _pack(x: np.ndarray, w: int) -> np.ndarray:
+    """Low ``w`` bits of ``x[value, block]`` -> packed bytes per block; one step packs a value of all blocks."""
+    mask = np.uint64((1 << w) - 1)
+    out = np.zeros((w * BLOCK // 64, x.shape[1]), np.uint64)
+    for j in range(BLOCK):
+        word, bit = divmod(j * w, 64)
+        v = x[j] & mask
+        out[word] |= v << np.uint64(bit)
+        if bit + w > 64:
+            out[word + 1] |= v >> np.uint64(64 - bit)
+    return np.ascontiguousarray(out.T).astype("<u8").view(np.uint8)
+
+
+def _unpack(raw: np.ndarray, w: int) -> np.ndarray:
+    words = np.ascontiguousarray(np.ascontiguousarray(raw).view("<u8").T)
+    mask = np.uint64((1 << w) - 1)
+    out = np.empty((BLOCK, words.shape[1]), np.uint32)
+    for j in range(BLOCK):
+        word, bit = divmod(j * w, 64)
+        v = words[word] >> np.uint64(bit)
+        if bit + w > 64:
+            v |= words[word + 1] << np.uint64(64 - bit)
+        out[j] = v & mask
+    return out.T
+
+
 def encode_ids(ids: np.ndarray, share: float = 0.9) -> tuple[np.ndarray, bytes]:
     """Block table and payload of the ids; the last block is filled with its last id."""
     n = len(ids)
@@ -52,14 +78,12 @@ def encode_ids(ids: np.ndarray, share: float = 0.9) -> tuple[np.ndarray, bytes]:
     sizes = width.astype(np.int64) * (BLOCK // 8) + table["patches"].astype(np.int64) * 5
     table["start"] = np.concatenate([[0], np.cumsum(sizes)[:-1]])
     out = np.zeros(int(sizes.sum()), np.uint8)
-    for w in np.unique(width):
+    for w in np.unique(width).tolist():
         at = np.flatnonzero(width == w)
-        if w:
-            for lo in range(0, len(at), 4096):
-                some = at[lo : lo + 4096]
-                bits = np.unpackbits(x[some].astype("<u4").view(np.uint8).reshape(len(some), BLOCK, 4), axis=2, bitorder="little", count=int(w))
-                packed = np.packbits(bits.reshape(len(some), -1), axis=1, bitorder="little")
-                out[table["start"][some].astype(np.int64)[:, None] + np.arange(packed.shape[1])] = packed
+        for lo in range(0, len(at) if w else 0, 2048):
+            some = at[lo : lo + 2048]
+            packed = _pack(np.ascontiguousarray(x[some].T).astype(np.uint64), w)
+            out[table["start"][some].astype(np.int64)[:, None] + np.arange(packed.shape[1])] = packed
     b, p = np.nonzero(over)
     if len(b):
         first = np.concatenate([[0], np.cumsum(table["patches"].astype(np.int64))[:-1]])
@@ -76,18 +100,12 @@ def decode_ids(table: np.ndarray, payload: np.ndarray, first: int = 0, last: int
     b0 = first // BLOCK
     t = table[b0 : len(table) if last is None else -(-last // BLOCK)]
     x = np.zeros((len(t), BLOCK), np.uint32)
-    for w in np.unique(t["width"]):
+    for w in np.unique(t["width"]).tolist():
         at = np.flatnonzero(t["width"] == w)
-        if w:
-            size = int(w) * (BLOCK // 8)
-            for lo in range(0, len(at), 4096):
-                some = at[lo : lo + 4096]
-                raw = payload[t["start"][some].astype(np.int64)[:, None] + np.arange(size)]
-                bits = np.unpackbits(raw, axis=1, bitorder="little").reshape(len(some), BLOCK, int(w))
-                full = np.zeros((len(some), BLOCK, 4), np.uint8)
-                packed = np.packbits(bits, axis=2, bitorder="little")
-                full[:, :, : packed.shape[2]] = packed
-                x[some] = full.reshape(len(some), -1).view("<u4")
+        for lo in range(0, len(at) if w else 0, 2048):
+            some = at[lo : lo + 2048]
+            raw = payload[t["start"][some].astype(np.int64)[:, None] + np.arange(w * (BLOCK // 8))]
+            x[some] = _unpack(raw, w)
     patches = t["patches"].astype(np.int64)
     b = np.repeat(np.arange(len(t)), patches)
     if len(b):
@@ -133,8 +151,10 @@ def _encode_docs(path: str, end_id: int, lower: bool):
         enc = encoder(path, lower)
         end = np.array([end_id], enc.type).tobytes()
         for batch in batches:
-            ids = [x + end for x in enc.encode(batch.column("text").to_pylist())]
-            yield pa.record_batch([batch.column("part"), batch.column("doc_id"), pa.array(ids, pa.binary())], names=["part", "doc_id", "ids"])
+            for at in range(0, batch.num_rows, 1024):
+                some = batch.slice(at, 1024)
+                ids = [x + end for x in enc.encode(some.column("text").to_pylist())]
+                yield pa.record_batch([some.column("part"), some.column("doc_id"), pa.array(ids, pa.binary())], names=["part", "doc_id", "ids"])
 
     return kernel
 

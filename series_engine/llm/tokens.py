@@ -12,9 +12,10 @@ import re
 
 import numpy as np
 
-CACHE_PIECES = 700_000
+CACHE_PIECES = 400_000
 _PUNCTUATION = ".,;:!?&#*%$|"
 _BEFORE_SPACE = re.compile(r"(?= [^\s])")
+_ODD_SPACE = re.compile(r" \s")
 _PLAIN = re.compile(r" ?[A-Za-z0-9À-ÿ]+")
 
 
@@ -79,7 +80,7 @@ class Encoder:
     def _cut(self, text: str) -> list[str]:
         if self.lower:
             return text.lower().split(" ") if "Σ" not in text else text.split(" ")
-        if "  " in text or " \n" in text or "\0" in text or not text.isascii():
+        if "\0" in text or _ODD_SPACE.search(text):
             return _BEFORE_SPACE.split(text)
         return text.replace(" ", "\0 ").split("\0")
 
