@@ -35,6 +35,13 @@ def rolling(codes: np.ndarray, width: int) -> np.ndarray:
     return h
 
 
+def _known(h: np.ndarray, known: np.ndarray) -> np.ndarray:
+    """Positions of the hashes that ``known`` (ascending, not empty) holds: a binary search each, ``h`` is never sorted."""
+    at = np.searchsorted(known, h)
+    at[at == len(known)] = 0
+    return np.flatnonzero(known[at] == h)
+
+
 def tiles(doc: np.ndarray, item: np.ndarray, least: int) -> list[tuple[int, int, int]]:
     """Greedy tiles ``(start in doc, start in item, length)``: longest first, then leftmost in the item and document."""
     free_d, free_i = np.ones(len(doc), bool), np.ones(len(item), bool)
@@ -47,7 +54,7 @@ def tiles(doc: np.ndarray, item: np.ndarray, least: int) -> list[tuple[int, int,
         if not at:
             return out
         hashes = rolling(doc, least)
-        seeds = np.flatnonzero(np.isin(hashes, np.array(list(at), np.uint64)))
+        seeds = _known(hashes, np.array(sorted(at), np.uint64))
         best, found = least, []
         done: dict[int, int] = {}  # end reached on each diagonal: seeds within a match found before are skipped
         for s in seeds.tolist():
@@ -102,7 +109,7 @@ class Benchmark:
             h = rolling(codes, n)
             if n == 1:
                 h = h[codes >= 0]
-            for x in h[np.isin(h, known)].tolist():
+            for x in h[_known(h, known)].tolist():
                 hit |= self.seeds[n, x]
         out = []
         for k in sorted(hit):
