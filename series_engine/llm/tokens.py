@@ -1,7 +1,7 @@
 """Cached encoding with a public tokenizer file, one cache per Python worker.
 
 A text is cut only where the tokenizer itself always cuts (before a space that stands before a visible
-character), so the pieces' ids are the text's ids. Pieces seen before come from a bounded cache; the others
+character, and around a line feed between visible characters), so the pieces' ids are the text's ids. Pieces seen before come from a bounded cache; the others
 are encoded in runs joined to one string where the ids can be told apart again.
 """
 
@@ -9,14 +9,16 @@ from __future__ import annotations
 
 import os
 import re
+from itertools import islice
 
 import numpy as np
 
 CACHE_PIECES = 400_000
 _PUNCTUATION = ".,;:!?&#*%$|"
 _BEFORE_SPACE = re.compile(r"(?= [^\s])")
-_ODD_SPACE = re.compile(r" \s")
-_PLAIN = re.compile(r" ?[A-Za-z0-9À-ÿ]+")
+_ODD_SPACE = re.compile(r" \s|\n\s|[^\S ]\n|\s\Z|\A\n")
+_LOWER_WORD = re.compile(r"[a-zß-öø-ÿ]+")
+_SPACED_WORD = re.compile(r" (?:[A-Za-zÀ-ÖØ-öø-ÿ]+|[0-9]+)")
 
 
 class _Cache(dict):
@@ -37,6 +39,9 @@ class Encoder:
 
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = True  # their strings in a text are ordinary text
+        self.bare = self._bare(path, lower)
+        self.is_plain = (_LOWER_WORD if lower else _SPACED_WORD).fullmatch
+        self.between = " " if lower else ""
         self.lower = lower
         self.cache = _Cache()
         self.type = np.uint16 if self.tokenizer.get_vocab_size() <= 65536 else np.uint32
@@ -44,6 +49,19 @@ class Encoder:
         self.marks = np.zeros(max(self.tokenizer.get_vocab().values()) + 1, bool)
         self.marks[mark] = True
 
+    @staticmethod
+    def _bare(path: str, lower: bool):
+        """The tokenizer for runs of plain words, which need no normalising and are cut at spaces alone."""
+        from tokenizers import Tokenizer
+        from tokenizers.pre_tokenizers import ByteLevel, Sequence, Split
+
+        bare = Tokenizer.from_file(path)
+        bare.encode_special_tokens = True
+        if lower:
+            bare.normalizer = None
+        bare.pre_tokenizer = Sequence([Split(" ", "removed" if lower else "merged_with_next"), ByteLevel(add_prefix_space=False, use_regex=False)])
+        return bare
+
     def _ids(self, pieces: list[str]) -> list[bytes]:
         return [np.array(e.ids, self.type).tobytes() for e in self.tokenizer.encode_batch_fast(pieces, add_special_tokens=False)]
 
@@ -51,45 +69,41 @@ class Encoder:
         """Adds the pieces to the cache."""
         cache, todo, tails = self.cache, set(), []
         for w in pieces:
-            base = w.rstrip(_PUNCTUATION)
-            if len(base) < len(w) and base[-1:].isascii() and base[-1:].isalpha():
+            if w[-1:] in _PUNCTUATION and (base := w.rstrip(_PUNCTUATION))[-1:].isascii() and base[-1:].isalpha():
                 tails.append((w, base, w[len(base) :]))
                 todo.add(base)
                 todo.add(w[len(base) :])
             else:
                 todo.add(w)
-        todo = [w for w in todo if w not in cache]
-        plain = [w for w in todo if _PLAIN.fullmatch(w) and (self.lower or w[0] == " ") and (not self.lower or w.isalpha())]
-        rest = set(todo).difference(plain)
-        for lo in range(0, len(plain), 128):
-            run = plain[lo : lo + 128]
-            ids = np.array(self.tokenizer.encode((" " if self.lower else "").join(run), add_special_tokens=False).ids, self.type)
+        plain, rest = [], []
+        for w in todo.difference(cache):
+            (plain if self.is_plain(w) else rest).append(w)
+        runs = [plain[at : at + 512] for at in range(0, len(plain), 512)]
+        width = np.dtype(self.type).itemsize
+        for run, encoded in zip(runs, self.bare.encode_batch_fast([self.between.join(run) for run in runs], add_special_tokens=False)):
+            ids = np.array(encoded.ids, self.type)
             at = np.flatnonzero(self.marks[ids])
             if len(at) != len(run):
-                rest.update(run)
+                rest += run
                 continue
-            cuts = at + 1 if self.lower else np.append(at[1:], len(ids))
-            lo_at = 0
-            for w, hi in zip(run, cuts):
-                cache[w] = ids[lo_at:hi].tobytes()
-                lo_at = hi
-        rest = list(rest)
+            cuts = [0, *((at + 1) * width).tolist()] if self.lower else [*(at * width).tolist(), len(ids) * width]
+            cache.update(zip(run, map(ids.tobytes().__getitem__, map(slice, cuts, cuts[1:]))))
         cache.update(zip(rest, self._ids(rest)))
-        cache.update((w, cache[base] + cache[tail]) for w, base, tail in tails)
+        cache.update([(w, cache[base] + cache[tail]) for w, base, tail in tails])
 
     def _cut(self, text: str) -> list[str]:
         if self.lower:
-            return text.lower().split(" ") if "Σ" not in text else text.split(" ")
+            return (text.lower() if "Σ" not in text else text).replace("\n", " ").split(" ")
         if "\0" in text or _ODD_SPACE.search(text):
             return _BEFORE_SPACE.split(text)
-        return text.replace(" ", "\0 ").split("\0")
+        return text.replace(" ", "\0 ").replace("\n", "\0\n\0").split("\0")
 
     def encode(self, texts: list[str | None]) -> list[bytes]:
         """The ids of each text as little-endian unsigned integers of ``self.type``; null is empty."""
         out: list[bytes] = []
         for at in range(0, len(texts), 256):
             if len(self.cache) > CACHE_PIECES:
-                self.cache.clear()
+                self.cache = _Cache(islice(self.cache.items(), CACHE_PIECES // 2))  # the first seen are the frequent ones
             cut = [self._cut(t) if t else [] for t in texts[at : at + 256]]
             unknown = self.cache.unknown = set()
             got = [list(map(self.cache.__getitem__, q)) for q in cut]
