@@ -13,7 +13,8 @@ from itertools import islice
 
 import numpy as np
 
-CACHE_PIECES = 400_000
+#: Pieces a worker's cache holds at most (about 200 bytes each), by whether the tokenizer lower-cases.
+CACHE_PIECES = {True: 1_000_000, False: 400_000}
 _PUNCTUATION = ".,;:!?&#*%$|"
 _BEFORE_SPACE = re.compile(r"(?= [^\s])")
 _ODD_SPACE = re.compile(r" \s|\n\s|[^\S ]\n|\s\Z|\A\n")
@@ -102,8 +103,8 @@ class Encoder:
         """The ids of each text as little-endian unsigned integers of ``self.type``; null is empty."""
         out: list[bytes] = []
         for at in range(0, len(texts), 256):
-            if len(self.cache) > CACHE_PIECES:
-                self.cache = _Cache(islice(self.cache.items(), CACHE_PIECES // 2))  # the first seen are the frequent ones
+            if len(self.cache) > CACHE_PIECES[self.lower]:
+                self.cache = _Cache(islice(self.cache.items(), CACHE_PIECES[self.lower] // 2))  # the first seen are the frequent ones
             cut = [self._cut(t) if t else [] for t in texts[at : at + 256]]
             unknown = self.cache.unknown = set()
             got = [list(map(self.cache.__getitem__, q)) for q in cut]
