@@ -10,6 +10,10 @@ fingerprint at most (to its root there), never its pairs.
 ``exact_routes`` (small radius): the word is cut in ``2 * radius`` pieces of which ``radius`` must agree, so no
 pair is lost. ``sampled_routes`` (large radius): random bit samples, a pair at ``d`` of ``b`` bits is found by
 one of ``n`` routes of ``s`` bits with probability ``1 - (1 - (1 - d/b)^s)^n``.
+
+``drop_near_copies`` is exact: an edge is a pair whose sets of distinct shingles have a Jaccard similarity of
+``share`` or more, counted on the sets. Sampled routes give candidates first. All other pairs come from prefixes: under
+one order of all shingles, similar sets share one of the first ``m - ceil(share * m) + 1`` of their ``m`` members.
 """
 
 from __future__ import annotations
@@ -50,7 +54,10 @@ def _mixed(h: np.ndarray, k: int) -> np.ndarray:
 
 def fingerprint(text: bytes, width: int = 3, words: int = 1) -> bytes:
     """``8 * words`` bytes, highest bit first; zero for a text without words."""
-    h = shingle_hashes(text, width)
+    return fingerprint_of(shingle_hashes(text, width), words)
+
+
+def fingerprint_of(h: np.ndarray, words: int = 1) -> bytes:
     ones = np.zeros(64 * words, np.int64)
     for at in range(0, len(h), 255 * 64):
         part = h[at : at + 255 * 64]
@@ -193,8 +200,12 @@ def _search(radius: int):
     return kernel
 
 
-def fingerprint_links(prints: DataFrame, routes: list[np.ndarray], radius: int, shard_rows: int = 1024) -> DataFrame:
-    """Distinct ``prints(fp, rep)`` -> ``(a, b)`` edges between reps that span the links of up to ``radius`` bits."""
+def fingerprint_links(prints: DataFrame, routes: list[np.ndarray], radius: int, shard_rows: int = 1024, across: bool = True) -> DataFrame:
+    """Distinct ``prints(fp, rep)`` -> ``(a, b)`` edges between reps that span the links of up to ``radius`` bits.
+
+    Without ``across`` the shards of a crowded route don't query each other, and links between them may be missing.
+    """
+    pair = "transform(sequence(0, shards - 1), q -> struct(least(own, q) as p, greatest(own, q) as q))" if across else "array(struct(own as p, own as q))"
     crowd = (
         prints.select("fp").mapInArrow(_routed(routes, False), "route int, band long")
         .groupBy("route", "band").count().where("count > 1")
@@ -204,7 +215,7 @@ def fingerprint_links(prints: DataFrame, routes: list[np.ndarray], radius: int,
         prints.mapInArrow(_routed(routes, True), "route int, band long, fp binary, rep long")
         .join(crowd, ["route", "band"])
         .withColumn("own", F.expr("pmod(xxhash64(fp), shards)").cast("int"))
-        .withColumn("pair", F.explode(F.expr("transform(sequence(0, shards - 1), q -> struct(least(own, q) as p, greatest(own, q) as q))")))
+        .withColumn("pair", F.explode(F.expr(pair)))
         .select("route", "band", "pair.*", "own", "fp", "rep")
     )
     order = ["route", "band", "p", "q"]
@@ -228,14 +239,210 @@ def simhash_groups(docs: DataFrame, width: int = 3, radius: int = 2, words: int
     return prints.join(label, "fp").select("doc_id", F.lower(F.hex("fp")).alias("fingerprint"), "component_id")
 
 
-def drop_near_copies(docs: DataFrame, width: int = 5, words: int = 4, radius: int = 41, sample: int = 20, routes: int = 32) -> DataFrame:
+def shingle_set(text: bytes, width: int) -> np.ndarray:
+    """The distinct shingle hashes, ascending."""
+    return np.unique(shingle_hashes(text, width))
+
+
+def set_prefix(h: np.ndarray, common: np.ndarray, rank: np.ndarray, share: tuple[int, int]) -> np.ndarray:
+    """The first ``m - ceil(share * m) + 1`` of ``m`` distinct hashes: by hash, the ``common`` ones last and by ``rank``."""
+    need = len(h) + (-len(h) * share[0]) // share[1] + 1
+    if not len(common):
+        return h[:need]
+    at = np.minimum(np.searchsorted(common, h), len(common) - 1)
+    is_common = common[at] == h
+    rare = h[~is_common]
+    if len(rare) >= need:
+        return rare[:need]
+    rest = at[is_common]
+    return np.concatenate([rare, common[rest[np.argsort(rank[rest])]][: need - len(rare)]])
+
+
+def common_shingles(texts: DataFrame, width: int, sample: int = 20_000, least: int = 3, most: int = 500_000) -> tuple[np.ndarray, np.ndarray]:
+    """Shingles that ``least`` or more of about ``sample`` distinct texts hold, ascending, and their ranks from rare to common.
+
+    They only order the shingles. Any order finds the same pairs; a good one keeps groups small.
+    """
+
+    def kernel(batches):
+        for batch in batches:
+            sets = [shingle_set(t, width) for t in batch.column("text").to_pylist()]
+            keys = [xxhash.xxh3_128_digest(h.tobytes()) for h in sets]
+            yield pa.record_batch([pa.array(keys, pa.binary()), pa.array([h.view(np.int64) for h in sets], pa.list_(pa.int64()))], names=["key", "shingles"])
+
+    every = max(1, texts.count() // sample)
+    some = texts.where(F.expr(f"pmod(xxhash64(doc_id), {every}) = 0")).mapInArrow(kernel, "key binary, shingles array<long>")
+    counts = some.dropDuplicates(["key"]).select(F.explode("shingles").alias("s")).groupBy("s").count().where(F.col("count") >= least)
+    found = counts.orderBy(F.desc("count"), "s").limit(most).toArrow()
+    common = found.column("s").to_numpy().view(np.uint64)
+    order = np.argsort(common)
+    return common[order], len(common) - order
+
+
+def _profiles(width: int, words: int, common: np.ndarray, rank: np.ndarray, share: tuple[int, int]):
+    def kernel(batches):
+        for batch in batches:
+            sets = [shingle_set(t, width) for t in batch.column("text").to_pylist()]
+            keys = [xxhash.xxh3_128_digest(h.tobytes()) for h in sets]
+            prefixes = [set_prefix(h, common, rank, share).view(np.int64) for h in sets]
+            cols = [pa.array(keys, pa.binary()), pa.array([len(h) for h in sets], pa.int32()), pa.array([fingerprint(t, width, words) for t in batch.column("text").to_pylist()], pa.binary()), pa.array(prefixes, pa.list_(pa.int64()))]
+            yield pa.record_batch([batch.column("doc_id"), *cols], names=["doc_id", "key", "size", "fp", "prefix"])
+
+    return kernel
+
+
+def _grouped(pairs_of):
+    """Kernel over rows sorted by ``token``: ``pairs_of(table, starts, ends)`` on whole groups."""
+
+    def kernel(batches):
+        held: list[pa.Table] = []
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            t = pa.Table.from_batches([batch])
+            token = t.column("token").to_numpy()
+            cuts = np.flatnonzero(token[1:] != token[:-1]) + 1
+            if held and held[-1].column("token")[0].as_py() != token[0]:
+                cuts = np.concatenate([[0], cuts])
+            if not len(cuts):
+                held.append(t)
+                continue
+            whole = pa.concat_tables([*held, t.slice(0, cuts[-1])]).combine_chunks()
+            held = [t.slice(cuts[-1])]
+            token = whole.column("token").to_numpy()
+            edges = np.flatnonzero(token[1:] != token[:-1]) + 1
+            yield from pairs_of(whole, np.concatenate([[0], edges]), np.concatenate([edges, [len(token)]]))
+        if held:
+            last = pa.concat_tables(held).combine_chunks()
+            yield from pairs_of(last, np.array([0]), np.array([last.num_rows]))
+
+    return kernel
+
+
+def _may_match(x: tuple[np.ndarray, np.ndarray], y: tuple[np.ndarray, np.ndarray], share: tuple[int, int]) -> np.ndarray:
+    """Whether sets of ``(size, position of the token)`` can be similar when the token is the first that they share."""
+    most = np.minimum(x[0] - x[1], y[0] - y[1]).astype(np.int64)
+    return most * (share[0] + share[1]) >= (x[0].astype(np.int64) + y[0]) * share[0]
+
+
+def _prefix_pairs(share: tuple[int, int], crowd: int):
+    """All pairs of groups of up to ``crowd`` rows (null token). Of larger ones the pairs with the first row, and the
+    rows themselves (``b`` is the size) for a second look."""
+
+    def pairs_of(t: pa.Table, starts: np.ndarray, ends: np.ndarray):
+        rep, size, pos, token = (t.column(c).to_numpy() for c in ("rep", "size", "pos", "token"))
+        sizes = ends - starts
+        left, right = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+        for n in np.unique(sizes[(sizes > 1) & (sizes <= crowd)]):
+            at = starts[sizes == n]
+            i, j = np.tril_indices(n, -1)
+            left.append((at[:, None] + i).ravel())
+            right.append((at[:, None] + j).ravel())
+        crowded = [np.zeros(0, np.int64)]
+        for lo, hi in zip(starts[sizes > crowd], ends[sizes > crowd]):
+            left.append(np.arange(lo + 1, hi))
+            right.append(np.full(hi - lo - 1, lo))
+            crowded.append(np.arange(lo, hi))
+        x, y, c = np.concatenate(left), np.concatenate(right), np.concatenate(crowded)
+        ok = _may_match((size[x], pos[x]), (size[y], pos[y]), share) & (rep[x] != rep[y])
+        pairs = np.unique(np.stack([rep[x[ok]], rep[y[ok]]], axis=1), axis=0)
+        tokens = pa.concat_arrays([pa.nulls(len(pairs), pa.int64()), pa.array(token[c])])
+        cols = [np.concatenate([pairs[:, 0], rep[c]]), np.concatenate([pairs[:, 1], size[c]]), np.concatenate([np.zeros(len(pairs), np.int32), pos[c]])]
+        yield pa.record_batch([tokens, *map(pa.array, cols)], names=["token", "a", "b", "pos"])
+
+    return _grouped(pairs_of)
+
+
+def _crossing_pairs(share: tuple[int, int], block: int = 1024):
+    """Pairs of a crowded group that are not yet in one component."""
+
+    def pairs_of(t: pa.Table, starts: np.ndarray, ends: np.ndarray):
+        rep, size, pos, part = (t.column(c).to_numpy() for c in ("rep", "size", "pos", "part"))
+        for lo, hi in zip(starts, ends):
+            for at in range(lo, hi, block):
+                a = slice(at, min(at + block, hi))
+                for other in range(lo, at + 1, block):
+                    b = slice(other, min(other + block, hi))
+                    ok = _may_match((size[a, None], pos[a, None]), (size[b], pos[b]), share) & (part[a, None] != part[b])
+                    i, j = np.nonzero(ok)
+                    x, y = rep[a][i], rep[b][j]
+                    pairs = np.unique(np.stack([np.maximum(x, y), np.minimum(x, y)], axis=1), axis=0)
+                    yield pa.record_batch([pa.array(pairs[:, 0]), pa.array(pairs[:, 1])], names=["a", "b"])
+
+    return _grouped(pairs_of)
+
+
+def jaccard_edges(pairs: DataFrame, classes: DataFrame, texts: DataFrame, width: int, share: tuple[int, int]) -> DataFrame:
+    """The ``pairs(a, b)`` of class representatives whose sets have a Jaccard similarity of ``share`` or more."""
+
+    def sets_of(batches):
+        for batch in batches:
+            sets = [shingle_set(t, width) for t in batch.column("text").to_pylist()]
+            keep = [i for i, (h, k) in enumerate(zip(sets, batch.column("key").to_pylist())) if xxhash.xxh3_128_digest(h.tobytes()) == k]
+            yield pa.record_batch([batch.column("rep").take(pa.array(keep, pa.int64())), pa.array([sets[i].view(np.int64) for i in keep], pa.list_(pa.int64()))], names=["rep", "s"])
+
+    def verify(batches):
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            x, y = batch.column("x"), batch.column("y")
+            xo, yo, xv, yv = x.offsets.to_numpy(), y.offsets.to_numpy(), x.values.to_numpy(), y.values.to_numpy()
+            ok = np.zeros(batch.num_rows, bool)
+            for r in range(batch.num_rows):
+                n, m = xo[r + 1] - xo[r], yo[r + 1] - yo[r]
+                both = np.concatenate([xv[xo[r] : xo[r + 1]], yv[yo[r] : yo[r + 1]]])
+                both.sort(kind="stable")  # two ascending runs
+                same = int((both[1:] == both[:-1]).sum())
+                ok[r] = same * share[1] >= (n + m - same) * share[0]
+            yield pa.record_batch([batch.column("a"), batch.column("b")], names=["a", "b"]).filter(pa.array(ok))
+
+    ids = pairs.select(F.col("a").alias("rep")).union(pairs.select("b")).distinct()
+    wanted = classes.join(ids, "rep").select("rep", "key")
+    sets = materialize(texts.join(wanted, F.col("doc_id") == F.col("rep")).select("rep", "key", "text").mapInArrow(sets_of, "rep long, s array<long>"), "shingle-sets")
+    both = pairs.join(sets.select(F.col("rep").alias("b"), F.col("s").alias("y")), "b").join(sets.select(F.col("rep").alias("a"), F.col("s").alias("x")), "a")
+    return materialize(both.select("a", "b", "x", "y").mapInArrow(verify, "a long, b long"), "near-copy-edges")
+
+
+def near_copy_groups(docs: DataFrame, width: int = 5, words: int = 4, radius: int = 58, sample: int = 20, routes: int = 32, share: tuple[int, int] = (4, 5), crowd: int = 64) -> DataFrame:
+    """``docs(doc_id, text)`` of texts with words -> ``doc_id, component_id``: components of all pairs of Jaccard similarity ``share`` or more.
+
+    Equal sets are one class. The candidates of the BK-trees are verified first, then those of the prefixes; of a
+    crowded prefix group only pairs that no edge has joined yet are left to verify.
+    """
+    texts = docs.select("doc_id", F.col("text").cast("binary").alias("text"))
+    common, rank = common_shingles(texts, width)
+    profiles = materialize(texts.mapInArrow(_profiles(width, words, common, rank, share), "doc_id long, key binary, size int, fp binary, prefix array<long>"), "profiles")
+    classes = materialize(profiles.groupBy("key").agg(F.min("doc_id").alias("rep")), "set-classes")
+    own = profiles.join(classes.select("key", F.col("rep").alias("doc_id")), ["doc_id", "key"], "left_semi").withColumnRenamed("doc_id", "rep")
+    own = materialize(own.select("rep", "size", "fp", "prefix"), "set-prefixes")
+    prints = own.groupBy("fp").agg(F.min("rep").alias("rep"))
+    links = fingerprint_links(materialize(prints, "fingerprint-classes"), sampled_routes(64 * words, sample, routes), radius, across=False)
+    tokens = own.select("rep", "size", F.posexplode("prefix").alias("pos", "token"))
+    found = tokens.repartition("token").sortWithinPartitions("token", "rep").mapInArrow(_prefix_pairs(share, crowd), "token long, a long, b long, pos int")
+    found = materialize(found, "prefix-pairs")
+    pairs = links.union(found.where("token is null").select("a", "b")).where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
+    pairs = materialize(pairs, "candidates")
+    edges = jaccard_edges(pairs, classes, texts, width, share)
+    parts = components(edges)
+    rows = found.where("token is not null").select("token", F.col("a").alias("rep"), F.col("b").cast("int").alias("size"), "pos")
+    rows = rows.join(parts.withColumnRenamed("node", "rep"), "rep", "left").select("token", "rep", "size", "pos", F.coalesce("component", "rep").alias("part"))
+    rows = materialize(rows, "crowded")
+    open_ = rows.groupBy("token").agg(F.min("part").alias("low"), F.max("part").alias("high")).where("low < high").select("token")
+    crossing = rows.join(open_, "token", "left_semi").repartition("token").sortWithinPartitions("token", "rep").mapInArrow(_crossing_pairs(share), "a long, b long")
+    crossing = materialize(crossing.distinct().join(pairs, ["a", "b"], "left_anti"), "candidates")
+    if not crossing.isEmpty():
+        parts = components(edges.union(jaccard_edges(crossing, classes, texts, width, share)))
+    label = classes.join(parts.withColumnRenamed("node", "rep"), "rep", "left").select("key", F.coalesce("component", "rep").alias("component_id"))
+    return profiles.select("doc_id", "key").join(label, "key").select("doc_id", "component_id")
+
+
+def drop_near_copies(docs: DataFrame, **options) -> DataFrame:
     """Rows of ``docs`` whose document is the smallest of its near-copy group (all columns kept).
 
-    256-bit fingerprints of five-word shingles: sets with Jaccard similarity J differ in a share
-    ``arccos(2J / (1 + J)) / pi`` of the bits, 0.15 at J = 0.8, so 41 bits stand for 0.8. Texts without words
-    have nothing to compare and all stay. Rows that repeat a ``doc_id`` stay or go together.
+    Groups are those of ``near_copy_groups``: Jaccard similarity of 0.8 or more between the sets of five-word
+    shingles. Texts without words have nothing to compare and all stay. Rows that repeat a ``doc_id`` stay or go together.
     """
     empty = F.coalesce(F.regexp_like("text", F.lit(r"[^ \t-\r]")), F.lit(False)) == F.lit(False)
-    groups = simhash_groups(docs.where(~empty), width, radius, words, sampled_routes(64 * words, sample, routes))
-    gone = groups.where("doc_id <> component_id").select("doc_id")
+    groups = near_copy_groups(docs.where(~empty), **options)
+    gone = groups.where("doc_id <> component_id").select("doc_id").distinct()
     return docs.join(gone, "doc_id", "left_anti")
