@@ -82,7 +82,6 @@ _DOT = re.compile(r"[ ]?[\[({<][ ]?(?:dot|\.)[ ]?[\])}>][ ]?", re.I)
 # bare words are read as disguises only in the full shape of an address: name at host dot domain
 _BARE = re.compile(r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]+(?:( at )|@)[A-Za-z0-9-]+(?:(?: dot |\.)[A-Za-z0-9-]+)+(?![A-Za-z0-9-])", re.I)
 _BARE_ITEM = re.compile(r" at | dot ", re.I)
-_TRIGGER = re.compile(rf"[\[({{<] ?(?:at|dot|@|\.) ?[\])}}>]| (?:dot|point) |(?:{_WORD})[ \-.]?(?:{_WORD})|plus[ ]?(?:[0-9]|{_WORD})|[0-9][ \-.]?(?:{_WORD})(?![^\W_])", re.I)
 
 
 class Traced:
@@ -164,11 +163,7 @@ def _at_dot(t: Traced) -> Traced:
 def added_spans(text: str, plain: dict[str, list[tuple[int, int]]]) -> dict[str, list[tuple[int, int]]]:
     """Source spans of identifiers that only the rewritten text shows."""
     out: dict[str, list[tuple[int, int]]] = {k: [] for k in KINDS}
-    t = _look_alikes(Traced(text)) if not text.isascii() else Traced(text)
-    if t.text == text and not _TRIGGER.search(text):
-        return out
-    if _TRIGGER.search(t.text):
-        t = _at_dot(_spelled(t))
+    t = _at_dot(_spelled(_look_alikes(Traced(text)) if not text.isascii() else Traced(text)))
     if t.text == text:
         return out
     for kind, spans in plain_spans(t.text).items():
