@@ -10,7 +10,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import materialize
@@ -42,12 +42,13 @@ def train_trigrams(rows: list[tuple[str, str]]) -> tuple[list[str], np.ndarray]:
 
 
 def sample_rows(docs: DataFrame, per_language: int) -> list[tuple[str, str]]:
-    """At most ``per_language`` labelled texts for each of the at most 64 most common languages, chosen by the hash
-    of their ids; the ids are chosen from two narrow columns, then only their texts are read."""
+    """At most ``per_language`` labelled texts of every language, chosen by the hash of their ids; the ids are chosen
+    from two narrow columns, then only their texts are read."""
     labelled = docs.where("lang is not null and doc_id is not null and text is not null")
-    langs = [r["lang"] for r in labelled.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(64).collect()]
-    ids = [r["doc_id"] for lang in langs for r in labelled.where(F.col("lang") == lang).orderBy(F.xxhash64("doc_id"), "doc_id").select("doc_id").limit(per_language).collect()]
-    return [(r["text"], r["lang"]) for r in labelled.where(F.col("doc_id").isin(ids)).select("text", "lang").limit(4 * max(1, len(ids))).collect()]
+    at = F.row_number().over(Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id"))
+    ids = [(r["doc_id"],) for r in labelled.select("lang", "doc_id").withColumn("at", at).where(F.col("at") <= per_language).select("doc_id").collect()]
+    chosen = docs.sparkSession.createDataFrame(ids, "doc_id long").distinct()
+    return [(r["text"], r["lang"]) for r in labelled.join(F.broadcast(chosen), "doc_id", "left_semi").select("text", "lang").limit(4 * max(1, len(ids))).collect()]
 
 
 def _score(langs: list[str], logp: np.ndarray, sharpness: float, most: int):
@@ -87,7 +88,7 @@ def identify(docs: DataFrame, per_language: int = 300, sharpness: float = 0.2, m
     langs, logp = train_trigrams(sample_rows(docs, per_language) or [("", UNKNOWN)])
     if langs == [UNKNOWN]:
         return docs.select("doc_id", F.lit(UNKNOWN).alias("language"), F.lit(0.0).alias("posterior"), F.lit(UNKNOWN).alias("text_language"), F.lit(0.0).alias("host_prior"), F.lit(False).alias("accepted"))
-    markup = F.regexp_extract(F.substring("text", 1, 2048), r"(?i)<html[^>]*\blang\s*=\s*[\"']?([a-z]{2})", 1)
+    markup = F.regexp_extract("text", r"(?i)<html[^>]*\blang\s*=\s*[\"']?([a-z]{2})", 1)
     suffix = F.regexp_extract("source", r"(?i)^(?:https?://)?[^/:?#\s]*\.([a-z]{2})(?:[/:?#]|$)", 1)
     suffixes = F.create_map(*[F.lit(x) for kv in SUFFIXES.items() for x in kv])
     evidence = docs.select(
@@ -106,14 +107,13 @@ def identify(docs: DataFrame, per_language: int = 300, sharpness: float = 0.2, m
         scored.where("letters > 0")
         .select("host", F.regexp_extract("host", r"([^.]*\.[^.]*)$", 1).alias("domain"), top.cast("int").alias("k"))
         .groupBy("host", "domain")
-        .agg(*[F.sum(F.when(F.col("k") == k, 1).otherwise(0)).cast("double").alias(f"h{k}") for k in range(len(langs))])
+        .agg(*[F.sum(F.when(F.col("k") == k, 1).otherwise(0)).cast("double").alias(f"h{k}") for k in range(len(langs))], F.count("*").cast("double").alias("h"))
     )
-    domains = votes.groupBy("domain").agg(*[F.sum(f"h{k}").alias(f"d{k}") for k in range(len(langs))])
-    world = domains.agg(*[F.sum(f"d{k}").alias(f"w{k}") for k in range(len(langs))])
-    total = lambda p: sum((F.col(f"{p}{k}") for k in range(len(langs))), F.lit(0.0))
-    worldly = lambda k: (F.coalesce(f"w{k}", F.lit(0.0)) + 1.0) / (F.coalesce(total("w"), F.lit(0.0)) + float(len(langs)))
-    domestic = lambda k: (F.col(f"d{k}") + smoothing * worldly(k)) / (total("d") + smoothing)
-    prior = lambda k: (F.col(f"h{k}") + smoothing * domestic(k)) / (total("h") + smoothing)
+    domains = votes.groupBy("domain").agg(*[F.sum(f"h{k}").alias(f"d{k}") for k in range(len(langs))], F.sum("h").alias("d"))
+    world = domains.agg(*[F.sum(f"d{k}").alias(f"w{k}") for k in range(len(langs))], F.sum("d").alias("w"))
+    worldly = lambda k: (F.coalesce(f"w{k}", F.lit(0.0)) + 1.0) / (F.coalesce("w", F.lit(0.0)) + float(len(langs)))
+    domestic = lambda k: (F.col(f"d{k}") + smoothing * worldly(k)) / (F.col("d") + smoothing)
+    prior = lambda k: (F.col(f"h{k}") + smoothing * domestic(k)) / (F.col("h") + smoothing)
     priors = (
         votes.join(domains, "domain").crossJoin(F.broadcast(world))  # one row
         .select("host", F.array(*[prior(k) for k in range(len(langs))]).alias("prior"))
