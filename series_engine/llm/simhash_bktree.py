@@ -160,7 +160,9 @@ def search_shard(values: np.ndarray, node: np.ndarray, asks: np.ndarray, radius:
     return root
 
 
-def _search(radius: int):
+def _search(radius: int, most: int | None = None):
+    """``most``: larger shards are searched in slices of so many rows, each on its own."""
+
     names = ["route", "band", "p", "q"]
 
     def edges(t: pa.Table, starts: np.ndarray, ends: np.ndarray):
@@ -176,7 +178,8 @@ def _search(radius: int):
                     ok = distances(values[at + i], values[at + j]) <= radius
                     a.append(reps[at[ok] + i])
                     b.append(reps[at[ok] + j])
-        for lo, hi in zip(starts[sizes > 8], ends[sizes > 8]):
+        large = [(x, min(x + (most or hi), hi)) for lo, hi in zip(starts[sizes > 8], ends[sizes > 8]) for x in range(lo, hi, most or hi)]
+        for lo, hi in large:
             root = search_shard(values[lo:hi], own[lo:hi] == q[lo:hi], own[lo:hi] == p[lo:hi], radius)
             moved = np.flatnonzero(root != np.arange(hi - lo))
             a.append(reps[lo + moved])
@@ -200,12 +203,8 @@ def _search(radius: int):
     return kernel
 
 
-def fingerprint_links(prints: DataFrame, routes: list[np.ndarray], radius: int, shard_rows: int = 1024, across: bool = True) -> DataFrame:
-    """Distinct ``prints(fp, rep)`` -> ``(a, b)`` edges between reps that span the links of up to ``radius`` bits.
-
-    Without ``across`` the shards of a crowded route don't query each other, and links between them may be missing.
-    """
-    pair = "transform(sequence(0, shards - 1), q -> struct(least(own, q) as p, greatest(own, q) as q))" if across else "array(struct(own as p, own as q))"
+def fingerprint_links(prints: DataFrame, routes: list[np.ndarray], radius: int, shard_rows: int = 1024) -> DataFrame:
+    """Distinct ``prints(fp, rep)`` -> ``(a, b)`` edges between reps that span the links of up to ``radius`` bits."""
     crowd = (
         prints.select("fp").mapInArrow(_routed(routes, False), "route int, band long")
         .groupBy("route", "band").count().where("count > 1")
@@ -215,7 +214,7 @@ def fingerprint_links(prints: DataFrame, routes: list[np.ndarray], radius: int,
         prints.mapInArrow(_routed(routes, True), "route int, band long, fp binary, rep long")
         .join(crowd, ["route", "band"])
         .withColumn("own", F.expr("pmod(xxhash64(fp), shards)").cast("int"))
-        .withColumn("pair", F.explode(F.expr(pair)))
+        .withColumn("pair", F.explode(F.expr("transform(sequence(0, shards - 1), q -> struct(least(own, q) as p, greatest(own, q) as q))")))
         .select("route", "band", "pair.*", "own", "fp", "rep")
     )
     order = ["route", "band", "p", "q"]
@@ -239,6 +238,20 @@ def simhash_groups(docs: DataFrame, width: int = 3, radius: int = 2, words: int
     return prints.join(label, "fp").select("doc_id", F.lower(F.hex("fp")).alias("fingerprint"), "component_id")
 
 
+def fingerprint_candidates(prints: DataFrame, routes: list[np.ndarray], radius: int, shard_rows: int = 1024) -> DataFrame:
+    """As ``fingerprint_links``, in one shuffle; crowded routes are searched in slices, so links between slices may be missing."""
+    order = ["route", "band"]
+    rows = prints.mapInArrow(_routed(routes, True), "route int, band long, fp binary, rep long").repartition(*order).sortWithinPartitions(*order, "fp")
+    return rows.select(*order, *[F.lit(0).alias(c) for c in ("p", "q", "own")], "fp", "rep").mapInArrow(_search(radius, shard_rows), "a long, b long")
+
+
+def _sliced(batches, rows: int = 1024):
+    """Texts in smaller batches: their sets are held at once."""
+    for batch in batches:
+        for lo in range(0, batch.num_rows, rows):
+            yield batch.slice(lo, rows)
+
+
 def shingle_set(text: bytes, width: int) -> np.ndarray:
     """The distinct shingle hashes, ascending."""
     return np.unique(shingle_hashes(text, width))
@@ -258,14 +271,14 @@ def set_prefix(h: np.ndarray, common: np.ndarray, rank: np.ndarray, share: tuple
     return np.concatenate([rare, common[rest[np.argsort(rank[rest])]][: need - len(rare)]])
 
 
-def common_shingles(texts: DataFrame, width: int, sample: int = 20_000, least: int = 3, most: int = 500_000) -> tuple[np.ndarray, np.ndarray]:
+def common_shingles(texts: DataFrame, width: int, sample: int = 20_000, least: int = 4, most: int = 250_000) -> tuple[np.ndarray, np.ndarray]:
     """Shingles that ``least`` or more of about ``sample`` distinct texts hold, ascending, and their ranks from rare to common.
 
     They only order the shingles. Any order finds the same pairs; a good one keeps groups small.
     """
 
     def kernel(batches):
-        for batch in batches:
+        for batch in _sliced(batches):
             sets = [shingle_set(t, width) for t in batch.column("text").to_pylist()]
             keys = [xxhash.xxh3_128_digest(h.tobytes()) for h in sets]
             yield pa.record_batch([pa.array(keys, pa.binary()), pa.array([h.view(np.int64) for h in sets], pa.list_(pa.int64()))], names=["key", "shingles"])
@@ -281,11 +294,11 @@ def common_shingles(texts: DataFrame, width: int, sample: int = 20_000, least: i
 
 def _profiles(width: int, words: int, common: np.ndarray, rank: np.ndarray, share: tuple[int, int]):
     def kernel(batches):
-        for batch in batches:
+        for batch in _sliced(batches):
             sets = [shingle_set(t, width) for t in batch.column("text").to_pylist()]
             keys = [xxhash.xxh3_128_digest(h.tobytes()) for h in sets]
             prefixes = [set_prefix(h, common, rank, share).view(np.int64) for h in sets]
-            cols = [pa.array(keys, pa.binary()), pa.array([len(h) for h in sets], pa.int32()), pa.array([fingerprint(t, width, words) for t in batch.column("text").to_pylist()], pa.binary()), pa.array(prefixes, pa.list_(pa.int64()))]
+            cols = [pa.array(keys, pa.binary()), pa.array([len(h) for h in sets], pa.int32()), pa.array([fingerprint_of(h, words) for h in sets], pa.binary()), pa.array(prefixes, pa.list_(pa.int64()))]
             yield pa.record_batch([batch.column("doc_id"), *cols], names=["doc_id", "key", "size", "fp", "prefix"])
 
     return kernel
@@ -376,15 +389,13 @@ def jaccard_edges(pairs: DataFrame, classes: DataFrame, texts: DataFrame, width:
     """The ``pairs(a, b)`` of class representatives whose sets have a Jaccard similarity of ``share`` or more."""
 
     def sets_of(batches):
-        for batch in batches:
+        for batch in _sliced(batches):
             sets = [shingle_set(t, width) for t in batch.column("text").to_pylist()]
             keep = [i for i, (h, k) in enumerate(zip(sets, batch.column("key").to_pylist())) if xxhash.xxh3_128_digest(h.tobytes()) == k]
             yield pa.record_batch([batch.column("rep").take(pa.array(keep, pa.int64())), pa.array([sets[i].view(np.int64) for i in keep], pa.list_(pa.int64()))], names=["rep", "s"])
 
     def verify(batches):
-        for batch in batches:
-            if not batch.num_rows:
-                continue
+        for batch in _sliced(batches):
             x, y = batch.column("x"), batch.column("y")
             xo, yo, xv, yv = x.offsets.to_numpy(), y.offsets.to_numpy(), x.values.to_numpy(), y.values.to_numpy()
             ok = np.zeros(batch.num_rows, bool)
@@ -397,7 +408,7 @@ def jaccard_edges(pairs: DataFrame, classes: DataFrame, texts: DataFrame, width:
             yield pa.record_batch([batch.column("a"), batch.column("b")], names=["a", "b"]).filter(pa.array(ok))
 
     ids = pairs.select(F.col("a").alias("rep")).union(pairs.select("b")).distinct()
-    wanted = classes.join(ids, "rep").select("rep", "key")
+    wanted = materialize(classes.join(ids, "rep").select("rep", "key"), "wanted")  # written, so that its size is known and a small one is broadcast
     sets = materialize(texts.join(wanted, F.col("doc_id") == F.col("rep")).select("rep", "key", "text").mapInArrow(sets_of, "rep long, s array<long>"), "shingle-sets")
     both = pairs.join(sets.select(F.col("rep").alias("b"), F.col("s").alias("y")), "b").join(sets.select(F.col("rep").alias("a"), F.col("s").alias("x")), "a")
     return materialize(both.select("a", "b", "x", "y").mapInArrow(verify, "a long, b long"), "near-copy-edges")
@@ -416,7 +427,7 @@ def near_copy_groups(docs: DataFrame, width: int = 5, words: int = 4, radius: in
     own = profiles.join(classes.select("key", F.col("rep").alias("doc_id")), ["doc_id", "key"], "left_semi").withColumnRenamed("doc_id", "rep")
     own = materialize(own.select("rep", "size", "fp", "prefix"), "set-prefixes")
     prints = own.groupBy("fp").agg(F.min("rep").alias("rep"))
-    links = fingerprint_links(materialize(prints, "fingerprint-classes"), sampled_routes(64 * words, sample, routes), radius, across=False)
+    links = fingerprint_candidates(materialize(prints, "fingerprint-classes"), sampled_routes(64 * words, sample, routes), radius)
     tokens = own.select("rep", "size", F.posexplode("prefix").alias("pos", "token"))
     found = tokens.repartition("token").sortWithinPartitions("token", "rep").mapInArrow(_prefix_pairs(share, crowd), "token long, a long, b long, pos int")
     found = materialize(found, "prefix-pairs")
@@ -444,5 +455,5 @@ def drop_near_copies(docs: DataFrame, **options) -> DataFrame:
     """
     empty = F.coalesce(F.regexp_like("text", F.lit(r"[^ \t-\r]")), F.lit(False)) == F.lit(False)
     groups = near_copy_groups(docs.where(~empty), **options)
-    gone = groups.where("doc_id <> component_id").select("doc_id").distinct()
+    gone = materialize(groups.where("doc_id <> component_id").select("doc_id").distinct(), "near-copies")
     return docs.join(gone, "doc_id", "left_anti")

@@ -64,3 +64,28 @@ def test_equal_to_the_limit(spark):
     at = [(4, " ".join(f"v{i}" for i in range(104))), (5, " ".join(f"v{i}" for i in range(84)))]  # 80 of 100
     texts = exact + at
     assert stage(spark, texts) == kept_by_force(texts) and 5 not in stage(spark, texts)
+
+
+def test_a_repeated_run_is_no_copy(spark):
+    rng = np.random.RandomState(4)
+    word = lambda: "".join(rng.choice(list("abcdefghij"), 5))
+    run = ["same"] * 900
+    texts = [(k, " ".join([word() for _ in range(60)] + run + [word() for _ in range(60)])) for k in range(6)]
+    assert stage(spark, texts) == set(range(6)) == kept_by_force(texts)
+
+
+def test_crowded_groups(spark):
+    """A long common line, half of each text own words; and many copies of one text, each a little changed."""
+    rng = np.random.RandomState(6)
+    word = lambda: "".join(rng.choice(list("abcdefghij"), 5))
+    line = [word() for _ in range(60)]
+    texts = [(k, " ".join(line + [word() for _ in range(int(rng.randint(0, 40)))])) for k in range(90)]
+    base = [word() for _ in range(120)]
+    for k in range(90):
+        near = list(base)
+        for at in rng.randint(0, 120, int(rng.randint(1, 4))):
+            near[at] = word()
+        texts.append((500 + k, " ".join(near)))
+    want = kept_by_force(texts)
+    assert stage(spark, texts, crowd=8) == want
+    assert stage(spark, texts) == want
