@@ -12,9 +12,10 @@ from ..functions.breakpoints import MODES
 from ..functions.distance import SLACK, ed2, gap_table, lbd2, word_bounds
 from ..functions.summarize import paa, znormalize
 from .index import SeriesIndex
-from .search import Queries, seed
+from .search import Queries, in_blocks, seed
 
 
+@in_blocks
 def unpruned(index: SeriesIndex, queries: DataFrame, modes: tuple[str, ...] = MODES, k: int = 1) -> DataFrame:
     """``mode, query_id, unpruned, share``: series whose bound doesn't exceed the seed distance."""
     import pyarrow as pa

@@ -16,6 +16,7 @@ from __future__ import annotations
 
 from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass, field
+from functools import reduce, wraps
 
 import numpy as np
 import pyarrow as pa
@@ -31,6 +32,7 @@ from .index import SeriesIndex
 METHODS = ("treequeue", "floatmap", "sorted_map", "sorted_pruned", "hybrid")
 RESULT = "query_id long, rnk int, series_id long, distance double"
 _NO_ROWS = "qi int, series_id long, d2 double"
+BLOCK = 4096  # queries that the tasks hold at a time
 
 
 @dataclass
@@ -40,14 +42,38 @@ class Queries:
     paa: np.ndarray
 
     @classmethod
-    def of(cls, queries: DataFrame, n: int, w: int, normalise: bool, most: int = 4096) -> Queries:
+    def of(cls, queries: DataFrame | Queries, n: int, w: int, normalise: bool, most: int = 4096) -> Queries:
+        """One block; callers with more queries take ``blocks``."""
+        if isinstance(queries, Queries):
+            return queries
         rows = queries.select("query_id", "values").orderBy("query_id").limit(most + 1).collect()
         if len(rows) > most:
             raise ValueError(f"more than {most} queries in a block")
+        return cls._from(rows, n, w, normalise)
+
+    @classmethod
+    def _from(cls, rows: list, n: int, w: int, normalise: bool) -> Queries:
         x = np.array([r["values"] for r in rows], np.float64).reshape(len(rows), n)
         z = z_batch(x) if normalise and len(rows) else x
         return cls(np.array([r["query_id"] for r in rows], np.int64), z, paa_batch(z, w) if len(rows) else x[:, :w])
 
+    @classmethod
+    def blocks(cls, queries: DataFrame, n: int, w: int, normalise: bool, most: int | None = None):
+        """All queries in order of their ids, at most ``most`` at a time; one empty block when there are none."""
+        most = most or BLOCK
+        rows = queries.select("query_id", "values").orderBy("query_id")
+        block = rows.limit(most + 1).collect()
+        if len(block) > most:
+            rows = materialize(queries.select("query_id", "values"), "queries").orderBy("query_id")
+        while len(block) > most:
+            after = block[most]["query_id"]  # starts the next block, with all rows of its id
+            own = [r for r in block if r["query_id"] < after]
+            if not own:
+                raise ValueError(f"query {after} is given more than {most} times")
+            yield cls._from(own, n, w, normalise)
+            block = rows.where(F.col("query_id") >= after).limit(most + 1).collect()
+        yield cls._from(block, n, w, normalise)
+
     def __len__(self) -> int:
         return len(self.ids)
 
@@ -89,6 +115,23 @@ class Run:
         return [(method, int(q), c, int(v)) for c, values in self.counters.items() for q, v in zip(ids, values)]
 
 
+def in_blocks(f):
+    """Runs ``f(index, queries, ...)`` on one block of queries after the other and puts the results together."""
+
+    @wraps(f)
+    def run(index: SeriesIndex, queries: DataFrame | Queries, *args, **options):
+        if isinstance(queries, Queries):
+            return f(index, queries, *args, **options)
+        m = index.meta
+        parts = [f(index, q, *args, **options) for q in Queries.blocks(queries, m.n, m.w, m.normalise)]
+        if not isinstance(parts[0], Run):
+            return reduce(DataFrame.union, parts)
+        counters = {c: np.concatenate([p.counters[c] for p in parts]) for c in parts[0].counters}
+        return Run(reduce(DataFrame.union, [p.result for p in parts]), counters)
+
+    return run
+
+
 def top_k(found: DataFrame, k: int) -> DataFrame:
     """Best ``k`` per query of ``(qi, series_id, d2)``."""
     w = Window.partitionBy("qi").orderBy(F.round("d2", 9), "series_id")
@@ -256,6 +299,7 @@ def _ranked(leaves: DataFrame) -> DataFrame:
     return leaves.withColumn("at", F.row_number().over(Window.partitionBy("qi").orderBy("lbd2", "leaf")))
 
 
+@in_blocks
 def search(index: SeriesIndex, queries: DataFrame, k: int = 1, method: str = "hybrid", n_queues: int = 20, mode: str = "table", growth: int | None = None, single_pass: bool = False, probe: int = 1, overlap: bool = True, stats: bool = False) -> Run:
     """Exact (for admissible ``mode``) k nearest neighbours and cost counters per query.
 
@@ -363,6 +407,7 @@ def search_stats(index: SeriesIndex, queries: DataFrame, k: int = 1, method: str
     return index.spark.createDataFrame(run.counter_rows(method, ids), "method string, query_id long, counter string, value long")
 
 
+@in_blocks
 def approximate_search(index: SeriesIndex, queries: DataFrame, k: int = 1, probe: int = 1, mode: str = "table") -> DataFrame:
     """The seed alone: an upper bound of the true distances."""
     m = index.meta
@@ -372,6 +417,7 @@ def approximate_search(index: SeriesIndex, queries: DataFrame, k: int = 1, probe
     return index.spark.createDataFrame(rows, RESULT)
 
 
+@in_blocks
 def bitmap_scan(index: SeriesIndex, queries: DataFrame, k: int = 1, mode: str = "table") -> Run:
     """One bit per series and query says whether its bound survives the seed; raw rows are then read in storage order."""
     m = index.meta
@@ -390,6 +436,7 @@ def bitmap_scan(index: SeriesIndex, queries: DataFrame, k: int = 1, mode: str =
     return Run(index.spark.createDataFrame(rows, RESULT), counters)
 
 
+@in_blocks
 def survivor_bitmaps(index: SeriesIndex, queries: DataFrame, k: int = 1, mode: str = "table") -> DataFrame:
     """The survivor bits packed: ``query_id, bucket, bits, survivors`` per bucket of storage positions."""
     m = index.meta
