@@ -34,6 +34,7 @@ def test_op4_late_declaration(spark):
     given += [(900 + i, both + f"<html class='x' lang='{k}'> zq", None, "new.example.com") for i, k in enumerate(("fr", "en"))]
     got = {r.doc_id: r for r in identify(spark.createDataFrame(given, "doc_id long, text string, lang string, source string"), accept=0.0).collect()}
     assert got[900].language == "fr" and got[901].language == "en"
+    assert min(got[900].posterior, got[901].posterior) > 0.8
 
 
 def test_op4_every_label_is_trained(spark):
