@@ -17,7 +17,8 @@ import zlib
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark import TaskContext
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import materialize, scratch_path
@@ -117,16 +118,48 @@ def decode_ids(table: np.ndarray, payload: np.ndarray, first: int = 0, last: int
     return x.ravel()[first - b0 * BLOCK : None if last is None else last - b0 * BLOCK]
 
 
-def write_file(filesystem, path: str, doc_ids: np.ndarray, lengths: np.ndarray, ids: np.ndarray) -> int:
-    """Writes under another name and renames, so that a repeated or broken task leaves no half file; -> bytes."""
-    table, payload = encode_ids(ids)
-    temporary = f"{path}.{uuid.uuid4().hex}.tmp"
-    parts = [_HEAD.pack(MAGIC, len(doc_ids), len(ids), len(table), len(payload)), doc_ids.astype("<i8").tobytes(), lengths.astype("<i8").tobytes(), table.tobytes(), payload]
-    with filesystem.open_output_stream(temporary) as f:
-        for part in parts:
-            f.write(part)
-    filesystem.move(temporary, path)
-    return sum(map(len, parts))
+class FileWriter:
+    """One file in the making: ids are encoded as they come, so only packed blocks are held."""
+
+    STEP = 1 << 20  # ids encoded at a time, whole blocks
+
+    def __init__(self, dtype: str) -> None:
+        self.docs: list[np.ndarray] = []
+        self.lengths: list[np.ndarray] = []
+        self.tables: list[np.ndarray] = []
+        self.payload: list[bytes] = []
+        self.rest = np.zeros(0, dtype)
+        self.ids = self.size = 0
+
+    def add(self, doc_ids: np.ndarray, lengths: np.ndarray, ids: np.ndarray) -> None:
+        self.docs.append(doc_ids)
+        self.lengths.append(lengths)
+        self.ids += len(ids)
+        held = np.concatenate([self.rest, ids])
+        whole = len(held) // self.STEP * self.STEP
+        for at in range(0, whole, self.STEP):
+            self._encode(held[at : at + self.STEP])
+        self.rest = held[whole:].copy()
+
+    def _encode(self, ids: np.ndarray) -> None:
+        table, payload = encode_ids(ids)
+        table["start"] += self.size
+        self.tables.append(table)
+        self.payload.append(payload)
+        self.size += len(payload)
+
+    def write(self, filesystem, path: str) -> tuple[int, int, int]:
+        """Writes under another name and renames, so that a repeated or broken task leaves no half file;
+        -> documents, ids, bytes."""
+        self._encode(self.rest)
+        docs, lengths, table = (np.concatenate(x) for x in (self.docs, self.lengths, self.tables))
+        parts = [_HEAD.pack(MAGIC, len(docs), self.ids, len(table), self.size), docs.astype("<i8").tobytes(), lengths.astype("<i8").tobytes(), table.tobytes(), *self.payload]
+        temporary = f"{path}.{uuid.uuid4().hex}.tmp"
+        with filesystem.open_output_stream(temporary) as f:
+            for part in parts:
+                f.write(part)
+        filesystem.move(temporary, path)
+        return len(docs), self.ids, sum(map(len, parts))
 
 
 def read_file(filesystem, path: str):
@@ -146,46 +179,41 @@ def _open(root: str):
     return fs.FileSystem.from_uri(root)
 
 
-def _encode_docs(path: str, end_id: int, lower: bool):
-    def kernel(batches):
-        enc = encoder(path, lower)
-        end = np.array([end_id], enc.type).tobytes()
-        for batch in batches:
-            for at in range(0, batch.num_rows, 1024):
-                some = batch.slice(at, 1024)
-                ids = [x + end for x in enc.encode(some.column("text").to_pylist())]
-                yield pa.record_batch([some.column("part"), some.column("doc_id"), pa.array(ids, pa.binary())], names=["part", "doc_id", "ids"])
-
-    return kernel
+def with_ends(ids: np.ndarray, counts: np.ndarray, end_id: int) -> tuple[np.ndarray, np.ndarray]:
+    """The ids of all rows, each row's followed by the end id, and the new counts."""
+    counts = counts + 1
+    out = np.empty(int(counts.sum()), ids.dtype)
+    ends = np.zeros(len(out), bool)
+    ends[np.cumsum(counts) - 1] = True
+    out[ends], out[~ends] = end_id, ids
+    return out, counts
 
 
-def _write(root: str, width: int, file_ids: int):
-    """One task holds one range of doc_ids in order; a file is closed at ``file_ids`` ids."""
-    names = ["part", "piece", "path", "docs", "ids", "bytes"]
+def _encode_and_write(root: str, vocabulary: str, end_id: int, lower: bool, file_ids: int):
+    """A task holds one range of doc_ids in order; it encodes them and closes a file at ``file_ids`` ids."""
+    schema = pa.schema([("part", pa.int32()), ("piece", pa.int32()), ("path", pa.string()), ("docs", pa.int64()), ("ids", pa.int64()), ("bytes", pa.int64())])
 
     def kernel(batches):
+        enc = encoder(vocabulary, lower)
         filesystem, base = _open(root)
         filesystem.create_dir(base, recursive=True)
-        part, piece, docs, held, total = None, 0, [], [], 0
+        part, piece, out = TaskContext.get().partitionId(), 0, FileWriter(enc.type)
 
-        def flush():
+        def close():
             path = f"{base}/{part:08d}-{piece:05d}.tpf"
-            lengths = np.array([len(x) // width for x in held])
-            size = write_file(filesystem, path, np.array(docs), lengths, np.frombuffer(b"".join(held), f"<u{width}"))
-            return pa.record_batch([[part], [piece], [path], [len(docs)], [total], [size]], schema=schema)
+            docs, ids, size = out.write(filesystem, path)
+            return pa.record_batch([[part], [piece], [path], [docs], [ids], [size]], schema=schema)
 
-        schema = pa.schema([("part", pa.int32()), ("piece", pa.int32()), ("path", pa.string()), ("docs", pa.int64()), ("ids", pa.int64()), ("bytes", pa.int64())])
         for batch in batches:
-            for p, d, x in zip(batch.column("part").to_pylist(), batch.column("doc_id").to_pylist(), batch.column("ids").to_pylist()):
-                if docs and (p != part or total >= file_ids):
-                    yield flush()
-                    piece, docs, held, total = (piece + 1 if p == part else 0), [], [], 0
-                part = p
-                docs.append(d)
-                held.append(x)
-                total += len(x) // width
-        if docs:
-            yield flush()
+            doc_ids = batch.column("doc_id").to_numpy()
+            for lo, hi, ids, counts in enc.encode(batch.column("text")):
+                ids, counts = with_ends(ids, counts, end_id)
+                out.add(doc_ids[lo:hi].copy(), counts, ids)
+                if out.ids >= file_ids:
+                    yield close()
+                    piece, out = piece + 1, FileWriter(enc.type)
+        if out.ids:
+            yield close()
 
     return kernel
 
@@ -214,46 +242,35 @@ def _read(root: str):
     return kernel
 
 
-def write_token_files(docs: DataFrame, vocabulary: str, end_id: int = 0, lower: bool = False, part_docs: int = 20_000, file_ids: int = 1 << 25) -> tuple[str, DataFrame]:
+def write_token_files(docs: DataFrame, vocabulary: str, end_id: int = 0, lower: bool = False, part_docs: int = 20_000, most_parts: int = 20_000, file_ids: int = 1 << 25) -> tuple[str, DataFrame]:
     """Encodes ``docs(doc_id, text)`` and writes token files in ascending ``doc_id`` order.
 
-    -> the folder and its manifest ``part, piece, path, docs, ids, bytes`` (a row per file, in file order). Only
-    ids travel: range borders come from the ``doc_id`` column alone. A null text is empty (its end id only);
-    repeated rows are written as often as they come, rows with a null ``doc_id`` first of all.
+    -> the folder and its manifest ``part, piece, path, docs, ids, bytes`` (a row per file, in file order). Texts
+    are dealt by ranges of ``doc_id`` once; each task encodes and writes its range, so ids never travel. Rows of one
+    ``doc_id`` are ordered by their text's hash and may be dealt to several tasks. A null text is empty (its end id
+    only); repeated rows are written as often as they come, rows with a null ``doc_id`` first of all.
     """
     spark = docs.sparkSession
     root = scratch_path(spark, "tokens")
-    n = docs.count()
-    parts = max(1, min(1 << 20, -(-n // part_docs)))
-    cuts = docs.stat.approxQuantile("doc_id", [i / parts for i in range(1, parts)], 0.2 / parts) if parts > 1 and n else []
-    borders = sorted({int(c) for c in cuts})
-    part = _border_index(F.coalesce("doc_id", F.lit(NO_ID)), borders)
-    width = np.dtype(encoder(vocabulary, lower).type).itemsize
-    encoded = docs.select(part.alias("part"), F.coalesce("doc_id", F.lit(NO_ID)).alias("doc_id"), "text").mapInArrow(_encode_docs(vocabulary, end_id, lower), "part int, doc_id long, ids binary")
-    dealt = encoded.repartitionById(len(borders) + 1, "part").sortWithinPartitions("part", "doc_id", "ids")
-    files = dealt.mapInArrow(_write(root, width, file_ids), "part int, piece int, path string, docs long, ids long, bytes long")
+    parts = max(1, min(most_parts, -(-docs.count() // part_docs)))
+    order = ["doc_id", "tie", "row"]
+    rows = docs.select(F.coalesce("doc_id", F.lit(NO_ID)).alias("doc_id"), F.xxhash64("text").alias("tie"), F.monotonically_increasing_id().alias("row"), "text")
+    dealt = rows.repartitionByRange(parts, *order).sortWithinPartitions(*order).select("doc_id", "text")
+    files = dealt.mapInArrow(_encode_and_write(root, vocabulary, end_id, lower, file_ids), "part int, piece int, path string, docs long, ids long, bytes long")
     return root, materialize(files, "token-manifest")
 
 
-def _border_index(value, borders: list[int]):
-    """How many borders are <= value: a balanced tree of comparisons, so that it stays inside the plan."""
-    if len(borders) > 64:
-        return F.expr("0") + F.size(F.filter(F.array(*map(F.lit, borders)), lambda b: b <= value))
-    out = F.lit(0)
-    for i, b in enumerate(borders):
-        out = F.when(value >= b, i + 1).otherwise(out)
-    return out
+def file_starts(manifest: DataFrame) -> DataFrame:
+    """The manifest with ``base``, the ids of all files before: sums per part (at most ``most_parts`` rows), then within parts."""
+    parts = manifest.groupBy("part").agg(F.sum("ids").alias("of_part"))
+    before = parts.withColumn("before", F.sum("of_part").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1))).select("part", F.coalesce("before", F.lit(0)).alias("before"))
+    own = F.sum("ids").over(Window.partitionBy("part").orderBy("piece").rowsBetween(Window.unboundedPreceding, -1))
+    return manifest.withColumn("own", F.coalesce(own, F.lit(0))).join(F.broadcast(before), "part").withColumn("base", (F.col("before") + F.col("own")).cast("long")).drop("before", "own")
 
 
 def read_token_files(root: str, manifest: DataFrame) -> DataFrame:
     """-> ``doc_id, start, n_tokens, ids_crc32`` decoded from the files; one task decodes one file at a time."""
-    spark = manifest.sparkSession
-    rows = manifest.orderBy("part", "piece").select("part", "piece", "path", "ids").collect()  # a row per file
-    base, listed = 0, []
-    for r in rows:
-        listed.append((r["path"], base))
-        base += r["ids"]
-    files = spark.createDataFrame(listed, "path string, base long").repartition(max(1, len(listed)))
+    files = file_starts(manifest).select("path", "base").repartition(max(1, min(20_000, manifest.count())), "path")
     out = files.mapInArrow(_read(root), "doc_id long, start long, n_tokens long, ids_crc32 long")
     return out.withColumn("doc_id", F.nullif("doc_id", F.lit(NO_ID)))
 

@@ -1,53 +1,52 @@
-"""Cached encoding with a public tokenizer file, one cache per Python worker.
-
-A text is cut only where the tokenizer itself always cuts (before a space that stands before a visible
-character, and around a line feed between visible characters), so the pieces' ids are the text's ids. Pieces seen before come from a bounded cache; the others
-are encoded in runs joined to one string where the ids can be told apart again.
+"""Encoding with a public tokenizer file of the tokenizers library, a batch of texts at a time.
+
+Texts are cut only where the tokenizer itself always cuts (before a space that stands before a visible character,
+around a line feed between visible characters, between an ASCII letter and a mark of ``_MARKS``), so the pieces'
+ids are the text's ids. The distinct pieces of a batch are found by Arrow, looked up in a bounded cache, and put
+together as arrays. Unknown pieces go to the library: plain words in runs joined to one string where the ids can be told
+apart again, all others as they are. A text that holds a special token's string, or that has white space of other kinds, goes to the library
+as a whole, so that ids are those of ``encode(text, add_special_tokens=False)``.
 """
 
 from __future__ import annotations
 
 import os
 import re
-from itertools import islice
 
 import numpy as np
-
-CACHE_PIECES = 400_000
-_PUNCTUATION = ".,;:!?&#*%$|"
-_BEFORE_SPACE = re.compile(r"(?= [^\s])")
-_ODD_SPACE = re.compile(r" \s|\n\s|[^\S ]\n|\s\Z|\A\n")
+import pyarrow as pa
+import pyarrow.compute as pc
+
+CACHE_PIECES = 300_000
+BATCH_CHARS = 4_000_000
+_MARKS = ".,;:!?&#*%$|"
+# white space by any of the regular expression dialects at work
+_SPACE = r"\t-\r \x1c-\x1f\x{85}\x{a0}\x{1680}\x{180e}\x{2000}-\x{200b}\x{2028}\x{2029}\x{202f}\x{205f}\x{3000}\x{feff}"
+_ODD_SPACE = rf"[ \n][{_SPACE}]|[{_SPACE}]\n|[ \n]\z|\A\n|\x00"
+_MANY_MARKS = r"[^\x01-\x{ff}]"
 _LOWER_WORD = re.compile(r"[a-zß-öø-ÿ]+")
 _SPACED_WORD = re.compile(r" (?:[A-Za-zÀ-ÖØ-öø-ÿ]+|[0-9]+)")
 
 
-class _Cache(dict):
-    """Gives None for an unknown piece, and notes it."""
-
-    unknown: set[str]
-
-    def __missing__(self, piece: str) -> None:
-        self.unknown.add(piece)
-
-
 class Encoder:
-    """``lower``: the tokenizer lower-cases and drops white space, so pieces may be keyed in lower case."""
+    """``lower``: the tokenizer lower-cases and drops white space, so ASCII letters are keyed in lower case."""
 
     def __init__(self, path: str, lower: bool) -> None:
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True  # their strings in a text are ordinary text
         self.bare = self._bare(path, lower)
         self.is_plain = (_LOWER_WORD if lower else _SPACED_WORD).fullmatch
         self.between = " " if lower else ""
         self.lower = lower
-        self.cache = _Cache()
-        self.type = np.uint16 if self.tokenizer.get_vocab_size() <= 65536 else np.uint32
-        mark = [i for t, i in self.tokenizer.get_vocab().items() if (t.endswith("</w>") if lower else t.startswith("Ġ"))]
-        self.marks = np.zeros(max(self.tokenizer.get_vocab().values()) + 1, bool)
-        self.marks[mark] = True
+        vocabulary = self.tokenizer.get_vocab()
+        self.type = np.uint16 if max(vocabulary.values()) < 65536 else np.uint32
+        special = [re.escape(t.content) for t in self.tokenizer.get_added_tokens_decoder().values()]
+        self.whole = "|".join([_MANY_MARKS if lower else _ODD_SPACE, *special])
+        self.marks = np.zeros(max(vocabulary.values()) + 1, bool)
+        self.marks[[i for t, i in vocabulary.items() if (t.endswith("</w>") if lower else t.startswith("Ġ"))]] = True
+        self._forget()
 
     @staticmethod
     def _bare(path: str, lower: bool):
@@ -56,61 +55,106 @@ class Encoder:
         from tokenizers.pre_tokenizers import ByteLevel, Sequence, Split
 
         bare = Tokenizer.from_file(path)
-        bare.encode_special_tokens = True
         if lower:
             bare.normalizer = None
         bare.pre_tokenizer = Sequence([Split(" ", "removed" if lower else "merged_with_next"), ByteLevel(add_prefix_space=False, use_regex=False)])
         return bare
 
-    def _ids(self, pieces: list[str]) -> list[bytes]:
-        return [np.array(e.ids, self.type).tobytes() for e in self.tokenizer.encode_batch_fast(pieces, add_special_tokens=False)]
-
-    def _learn(self, pieces: set[str]) -> None:
-        """Adds the pieces to the cache."""
-        cache, todo, tails = self.cache, set(), []
-        for w in pieces:
-            if w[-1:] in _PUNCTUATION and (base := w.rstrip(_PUNCTUATION))[-1:].isascii() and base[-1:].isalpha():
-                tails.append((w, base, w[len(base) :]))
-                todo.add(base)
-                todo.add(w[len(base) :])
-            else:
-                todo.add(w)
+    def _forget(self) -> None:
+        self.cache: dict[str, int] = {}
+        self.flat = np.zeros(1 << 20, self.type)
+        self.ends = np.zeros(1 << 18, np.int64)  # where a piece's ids end in flat; they start where those before end
+        self.used = self.pieces = 0
+
+    def _store(self, pieces: list[str], counts: np.ndarray, ids: np.ndarray) -> None:
+        while self.used + len(ids) > len(self.flat):
+            self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
+        while self.pieces + len(pieces) > len(self.ends):
+            self.ends = np.concatenate([self.ends, np.zeros_like(self.ends)])
+        self.flat[self.used : self.used + len(ids)] = ids
+        self.ends[self.pieces : self.pieces + len(pieces)] = self.used + np.cumsum(counts)
+        self.cache.update(zip(pieces, range(self.pieces, self.pieces + len(pieces))))
+        self.used += len(ids)
+        self.pieces += len(pieces)
+
+    def _library(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of the texts, one after the other, and how many each has."""
+        found = [e.ids for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+        counts = np.fromiter(map(len, found), np.int64, len(found))
+        return np.concatenate([np.array(x, self.type) for x in found]) if found else np.zeros(0, self.type), counts
+
+    def _learn(self, pieces: list[str]) -> None:
         plain, rest = [], []
-        for w in todo.difference(cache):
+        for w in pieces:
             (plain if self.is_plain(w) else rest).append(w)
         runs = [plain[at : at + 512] for at in range(0, len(plain), 512)]
-        width = np.dtype(self.type).itemsize
         for run, encoded in zip(runs, self.bare.encode_batch_fast([self.between.join(run) for run in runs], add_special_tokens=False)):
             ids = np.array(encoded.ids, self.type)
             at = np.flatnonzero(self.marks[ids])
             if len(at) != len(run):
                 rest += run
                 continue
-            cuts = [0, *((at + 1) * width).tolist()] if self.lower else [*(at * width).tolist(), len(ids) * width]
-            cache.update(zip(run, map(ids.tobytes().__getitem__, map(slice, cuts, cuts[1:]))))
-        cache.update(zip(rest, self._ids(rest)))
-        cache.update([(w, cache[base] + cache[tail]) for w, base, tail in tails])
+            edges = np.concatenate([[0], at + 1]) if self.lower else np.concatenate([at, [len(ids)]])
+            self._store(run, np.diff(edges), ids)
+        if rest:
+            ids, counts = self._library(rest)
+            self._store(rest, counts, ids)
 
-    def _cut(self, text: str) -> list[str]:
+    def _cut(self, texts: pa.Array) -> pa.Array:
         if self.lower:
-            return (text.lower() if "Σ" not in text else text).replace("\n", " ").split(" ")
-        if "\0" in text or _ODD_SPACE.search(text):
-            return _BEFORE_SPACE.split(text)
-        return text.replace(" ", "\0 ").replace("\n", "\0\n\0").split("\0")
-
-    def encode(self, texts: list[str | None]) -> list[bytes]:
-        """The ids of each text as little-endian unsigned integers of ``self.type``; null is empty."""
-        out: list[bytes] = []
-        for at in range(0, len(texts), 256):
-            if len(self.cache) > CACHE_PIECES:
-                self.cache = _Cache(islice(self.cache.items(), CACHE_PIECES // 2))  # the first seen are the frequent ones
-            cut = [self._cut(t) if t else [] for t in texts[at : at + 256]]
-            unknown = self.cache.unknown = set()
-            got = [list(map(self.cache.__getitem__, q)) for q in cut]
-            if unknown:
-                self._learn(unknown)
-                got = [list(map(self.cache.__getitem__, q)) if None in g else g for g, q in zip(got, cut)]
-            out += map(b"".join, got)
+            texts = pc.replace_substring(pc.replace_substring(pc.ascii_lower(texts), " ", "\0"), "\n", "\0")
+        else:
+            texts = pc.replace_substring(pc.replace_substring(texts, " ", "\0 "), "\n", "\0\n\0")
+        return pc.split_pattern(pc.replace_substring_regex(texts, rf"([A-Za-z])([{re.escape(_MARKS)}])", "\\1\0\\2"), "\0")
+
+    def _pieces(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        lists = self._cut(texts)
+        offsets = lists.offsets.to_numpy()
+        found = lists.values.slice(offsets[0], offsets[-1] - offsets[0]).dictionary_encode()
+        distinct, at = found.dictionary.to_numpy(zero_copy_only=False).tolist(), found.indices.to_numpy()
+        if self.pieces + len(distinct) > 2 * CACHE_PIECES:
+            self._forget()
+        known = self.cache
+        unknown = [w for w in distinct if w not in known]
+        if unknown:
+            self._learn(unknown)
+        slots = np.fromiter(map(known.__getitem__, distinct), np.int64, len(distinct))
+        ends = self.ends[slots]
+        starts = np.where(slots > 0, self.ends[slots - 1], 0)
+        counts = (ends - starts)[at]
+        upto = np.concatenate([[0], np.cumsum(counts)])
+        ids = self.flat[np.repeat(starts[at] - upto[:-1], counts) + np.arange(upto[-1])]
+        return ids, np.diff(upto[offsets - offsets[0]])
+
+    def _encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        whole = pc.match_substring_regex(texts, self.whole).to_numpy(zero_copy_only=False)
+        if not whole.any():
+            return self._pieces(texts)
+        ids, counts = self._pieces(texts.filter(pa.array(~whole)))
+        own_ids, own = self._library(texts.filter(pa.array(whole)).to_pylist())
+        out = np.zeros(len(texts), np.int64)
+        out[~whole], out[whole] = counts, own
+        mixed = np.empty(len(ids) + len(own_ids), self.type)
+        is_own = np.repeat(whole, out)
+        mixed[is_own], mixed[~is_own] = own_ids, ids
+        return mixed, out
+
+    def encode(self, texts: pa.Array):
+        """Yields ``(first row, row after the last, ids one after the other, ids per row)`` of rows of bounded text; null is empty."""
+        texts = pc.fill_null(texts.cast(pa.large_string()), "")
+        ends = np.cumsum(pc.binary_length(texts).to_numpy(zero_copy_only=False))
+        at = 0
+        while at < len(texts):
+            upto = max(at + 1, int(np.searchsorted(ends, (ends[at - 1] if at else 0) + BATCH_CHARS, "right")))
+            some = texts.take(pa.array(np.arange(at, upto)))  # a copy: Arrow's kernels misread some slices
+            yield (at, upto, *self._encode(some))
+            at = upto
+
+    def ids_of(self, texts: list[str | None]) -> list[np.ndarray]:
+        """The ids of each text."""
+        out: list[np.ndarray] = []
+        for _, _, ids, counts in self.encode(pa.array(texts, pa.large_string())):
+            out += np.split(ids, np.cumsum(counts)[:-1])
         return out
 
 

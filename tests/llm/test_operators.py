@@ -231,7 +231,6 @@ def tokens_by_force(name, texts, end):
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(Q.vocabulary(name))
-    t.encode_special_tokens = True
     return [t.encode(x or "", add_special_tokens=False).ids + [end] for x in texts]
 
 
