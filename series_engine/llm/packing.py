@@ -18,6 +18,7 @@ import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 
+from .patched_blocks import with_ends
 from .tokens import encoder
 
 _NAMES = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset", "context", "step_group"]
@@ -107,14 +108,20 @@ def _pack(path: str, end_id: int, window: int, group_tokens: int):
             return pa.record_batch([pa.array(c, t) for c, t in zip(cols, types)], names=_NAMES)
 
         for batch in batches:
-            for at in range(0, batch.num_rows, 512):
-                some = batch.slice(at, 512)
+            doc_ids = batch.column("doc_id").to_pylist()
+            for lo, hi, flat, counts in enc.encode(batch.column("text")):
+                flat, counts = with_ends(flat, counts, end_id)
+                ends = np.cumsum(counts).tolist()
                 sequences = []
-                for doc_id, raw in zip(some.column("doc_id").to_pylist(), enc.encode(some.column("text").to_pylist())):
-                    ids = np.append(np.frombuffer(raw, enc.type), enc.type(end_id))
-                    cut = len(ids) - len(ids) % window
-                    sequences += [(window, [(window, (doc_id, ids, len(ids), 0), start)]) for start in range(0, cut, window)]
-                    sequences += packer.keep((doc_id, ids[cut:].copy(), len(ids), cut), len(ids) - cut, cut)
+                for doc_id, n, end in zip(doc_ids[lo:hi], counts.tolist(), ends):
+                    cut = n - n % window
+                    if cut:
+                        whole = (doc_id, flat[end - n : end - n + cut], n, 0)
+                        sequences += [(window, [(window, whole, start)]) for start in range(0, cut, window)]
+                    sequences += packer.keep((doc_id, flat[end - n + cut : end].copy(), n, cut), n - cut, cut)
+                    if len(sequences) >= 4096:
+                        yield rows(sequences)
+                        sequences = []
                 yield rows(sequences)
         yield rows(packer.finish())
 
