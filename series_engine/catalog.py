@@ -46,9 +46,9 @@ def series_of(spark: SparkSession, sf: str, collection: str) -> tuple[DataFrame,
     if collection == "emb":
         return C.embeddings(spark, sf), 64, {"w": 8, "leaf_capacity": 20}
     if collection == "supplier":
-        return C.supplier_walk(spark, sf, 256, 16), 256, {"w": 16, "leaf_capacity": 200}
+        return C.supplier_walk(spark, sf, 256), 256, {"w": 16, "leaf_capacity": 200}
     if collection == "events":
-        return C.event_windows(spark, sf, 32, 4), 32, {"w": 8, "leaf_capacity": 50, "n_chunks": 16}
+        return C.event_windows(spark, sf, 32), 32, {"w": 8, "leaf_capacity": 50, "n_chunks": 16}
     if collection == "documents":
         return C.document_shapes(spark, sf), 64, {"w": 16, "leaf_capacity": 50}
     if collection == "walk":
@@ -93,7 +93,7 @@ def paa_embeddings(spark, sf):
 
 @query("paa_events", _points_sql(O.events(), O.means(32, 8)))
 def paa_events(spark, sf):
-    return _points(C.event_windows(spark, sf, 32, 4), S.paa(S.znormalize(F.col("values")), 32, 8))
+    return _points(C.event_windows(spark, sf, 32), S.paa(S.znormalize(F.col("values")), 32, 8))
 
 
 _RAGGED = "list_transform(range(0, 6), lambda s: list_sum(list_transform(range(1, 65), lambda i: z[i] * greatest(0, least(i, (s + 1) * 64 / 6.0) - greatest(i - 1, s * 64 / 6.0)))) / (64 / 6.0))"
@@ -299,7 +299,7 @@ for _sigma in (1, 2, 5, 10, 20):
         return rounded(P.knn(index_of(spark, sf), members(spark, sf, sigma=sigma), 1))
 
 
-for _name, _collection, _sql, _every in (("knn_supplier_walk", "supplier", O.supplier(), 500), ("knn_event_windows", "events", O.events(), 500), ("knn_doc_shape", "documents", O.DOC, 50)):
+for _name, _collection, _sql, _every in (("knn_supplier_walk", "supplier", O.supplier(), 100), ("knn_event_windows", "events", O.events(), 100), ("knn_doc_shape", "documents", O.DOC, 50)):
 
     @query(_name, O.knn(_sql, O.noisy(_sql, _every, 0.1), 3))
     def knn_collection(spark, sf, collection=_collection, every=_every):
@@ -368,13 +368,13 @@ def knn_outliers(spark, sf):
     return A.knn_outliers(index_of(spark, sf), members(spark, sf), 5, 5).select("query_id", F.round("distance", 4).alias("distance"))
 
 
-_SUBSEQ_Q = O.noisy(O.events(), 500, 0.05)
+_SUBSEQ_Q = O.noisy(O.events(), 100, 0.05)
 
 
 @query("subsequence_search", O.ranked(O.events(), _SUBSEQ_Q, 2) + " SELECT query_id, rnk, series_id // 1000000 AS source, series_id % 1000000 AS \"offset\", round(d, 4) AS distance FROM r")
 def subsequence_search(spark, sf):
     events = C.table(spark, sf, "events")
-    found = A.subsequence_search(events, "user_id", ["ts", "event_id"], "value", members(spark, sf, "events", 500, 0.05), 32, 8, 2, 4, leaf_capacity=50)
+    found = A.subsequence_search(events, "user_id", ["ts", "event_id"], "value", members(spark, sf, "events", 100, 0.05), 32, 8, 2, 1, leaf_capacity=50)
     return found.select("query_id", F.col("rnk").cast("int").alias("rnk"), "source", "offset", F.round("distance", 4).alias("distance"))
 
 

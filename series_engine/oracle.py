@@ -6,7 +6,16 @@ from .functions.breakpoints import breakpoints, cubic_breakpoints, regions
 from .sources.collections import gaussian_sql
 
 EMB = "SELECT vec_id AS series_id, embedding::DOUBLE[] AS v FROM embeddings"
-DOC = "SELECT doc_id AS series_id, list_transform(string_split(text, ' ')[1:64], lambda x: length(x)::DOUBLE) AS v FROM documents WHERE len(string_split(text, ' ')) >= 64"
+
+
+def reduced(v: str, n: int) -> str:
+    """Means of ``n`` stretches of the list ``v``."""
+    lo, hi = f"(s * len({v}))", f"((s + 1) * len({v}))"
+    a, b = f"({lo} // {n})", f"(({hi} + {n - 1}) // {n})"
+    return f"list_transform(range(0, {n}), lambda s: (list_sum({v}[{a} + 1 : {b}]) - {v}[{a} + 1] * ({lo} - {a} * {n}) / {n}.0 - {v}[{b}] * ({b} * {n} - {hi}) / {n}.0) * {n} / len({v}))"
+
+
+DOC = f"SELECT doc_id AS series_id, {reduced('w', 64)} AS v FROM (SELECT doc_id, list_transform(string_split(text, ' '), lambda x: length(x)::DOUBLE) AS w FROM documents WHERE text IS NOT NULL)"
 
 
 def windows(source: str, key: str, order: str, value: str, n: int, stride: int) -> str:
@@ -16,11 +25,11 @@ def windows(source: str, key: str, order: str, value: str, n: int, stride: int)
       FROM ({source})) WHERE pos >= {n} AND (pos - {n}) % {stride} = 0"""
 
 
-def events(n: int = 32, stride: int = 4) -> str:
+def events(n: int = 32, stride: int = 1) -> str:
     return windows("SELECT * FROM events", "user_id", "ts, event_id", "value", n, stride)
 
 
-def supplier(n: int = 256, stride: int = 16) -> str:
+def supplier(n: int = 256, stride: int = 1) -> str:
     order = "l_shipdate, l_orderkey, l_linenumber, l_partkey"
     walk = f"""SELECT *, sum(c) OVER (PARTITION BY l_suppkey ORDER BY {order} ROWS UNBOUNDED PRECEDING) AS walk FROM (
       SELECT *, l_extendedprice - avg(l_extendedprice) OVER (PARTITION BY l_suppkey) AS c FROM lineitem)"""

@@ -45,15 +45,34 @@ def event_windows(spark: SparkSession, sf_dir: str, n: int = 32, stride: int = 1
     return sliding_windows(table(spark, sf_dir, "events"), "user_id", ["ts", "event_id"], "value", n, stride)
 
 
+def reduced(values, n: int):
+    """Means of ``n`` equally long stretches of an array of any length of 1 or more; border points are shared out."""
+    from ..functions.summarize import let
+
+    def stretch(v, m, s):
+        lo, hi = s * m, (s + 1) * m  # in n-ths of a point
+        a, b = F.floor(lo / n).cast("int"), F.ceil(hi / n).cast("int")
+        inner = F.aggregate(F.slice(v, a + 1, b - a), F.lit(0.0), lambda t, x: t + x)
+        return (inner - F.get(v, a) * (lo - a * n) / n - F.get(v, b - 1) * (b * n - hi) / n) * n / m
+
+    return let(values, lambda v: let(F.size(v), lambda m: F.transform(F.sequence(F.lit(0), F.lit(n - 1)), lambda s: stretch(v, m, s))))
+
+
 def document_shapes(spark: SparkSession, sf_dir: str, n: int = 64) -> DataFrame:
-    words = F.split("text", " ")
-    return table(spark, sf_dir, "documents").where(F.size(words) >= n).select(F.col("doc_id").alias("series_id"), F.transform(F.slice(words, 1, n), lambda x: F.length(x).cast("double")).alias("values"))
+    """Lengths of all words of a text, reduced to ``n`` means; a null text has no series."""
+    words = F.transform(F.split("text", " "), lambda x: F.length(x).cast("double"))
+    return table(spark, sf_dir, "documents").where("text IS NOT NULL").select(F.col("doc_id").alias("series_id"), reduced(words, n).alias("values"))
 
 
 def page_series(spark: SparkSession, sf_dir: str, n: int = 64) -> DataFrame:
-    """Lengths of text between the first tags of each page."""
+    """Lengths of text between all tags of a page, reduced to ``n`` means."""
     gaps = F.transform(F.split("html", "<[^>]*>"), lambda x: F.length(x).cast("double"))
-    return table(spark, sf_dir, "pages").where(F.size(gaps) >= n).select(F.col("page_id").alias("series_id"), F.slice(gaps, 1, n).alias("values"))
+    return table(spark, sf_dir, "pages").where("html IS NOT NULL").select(F.col("page_id").alias("series_id"), reduced(gaps, n).alias("values"))
+
+
+def hashed_sample(df: DataFrame, key: str, share: float, salt: int) -> DataFrame:
+    """About ``share`` of the rows, chosen by a hash of their key: the same rows wherever and however often it runs."""
+    return df.where(uniform(F.col(key), salt) < share)
 
 
 def uniform(key, salt: int):
