@@ -73,18 +73,12 @@ def op10_html_blocks(spark: SparkSession, sf_dir: str) -> DataFrame:
     return extract_text(table(spark, sf_dir, "pages"))
 
 
-def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
-    import corpus_pipeline
-
-    return corpus_pipeline.run(spark, sf_dir)
-
-
 ORACLES: dict[str, str] = {}
 
 QUERIES = {
     f.__name__: f
     for f in (
         op1_subspace_near_dedup, op2_pii_transducer, op3_patched_token_blocks, op4_language_fusion, op5_simhash_bktree, op6_tiered_packing,
-        op7_string_tiling, op8_warc_transactions, op9_licence_index, op10_html_blocks, pipeline,
+        op7_string_tiling, op8_warc_transactions, op9_licence_index, op10_html_blocks,
     )
 }
