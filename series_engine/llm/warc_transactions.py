@@ -28,8 +28,9 @@ def digest(payload: bytes) -> str:
     return base64.b32encode(hashlib.sha1(payload).digest()).decode()
 
 
-def record_id(kind: str, page_id: int | None) -> str:
-    return f"<urn:uuid:{uuid.uuid5(uuid.NAMESPACE_URL, f'capture:{kind}:{page_id}')}>"
+def record_id(kind: str, page_id: int | None, payload_digest: str) -> str:
+    """One id for captures of one page with one payload; another payload of the page is another capture."""
+    return f"<urn:uuid:{uuid.uuid5(uuid.NAMESPACE_URL, f'capture:{kind}:{page_id}:{payload_digest}')}>"
 
 
 def _clean(value: str | None) -> str:
@@ -46,19 +47,20 @@ def record(kind: str, headers: list[tuple[str, str]], block: bytes) -> bytes:
 def capture(page_id: int | None, url: str | None, html: str | None, refers_to: int | None) -> bytes:
     """The three records of one page; a revisit carries the response's headers but not its payload."""
     payload = (html or "").encode()
+    own = digest(payload)
     kind = "response" if refers_to is None else "revisit"
-    anchor, target = record_id("response", page_id), _clean(url)
+    anchor, target = record_id("response", page_id, own), _clean(url)
     date = ("WARC-Date", "2020-01-01T00:00:00Z")
     ids = [("WARC-Target-URI", target), date]
     http = f"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: {len(payload)}\r\n\r\n".encode()
-    main = [("WARC-Record-ID", anchor), *ids, ("WARC-Payload-Digest", f"sha1:{digest(payload)}"), ("Content-Type", "application/http; msgtype=response")]
+    main = [("WARC-Record-ID", anchor), *ids, ("WARC-Payload-Digest", f"sha1:{own}"), ("Content-Type", "application/http; msgtype=response")]
     if refers_to is not None:
-        main += [("WARC-Refers-To", record_id("response", refers_to)), ("WARC-Profile", "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest")]
+        main += [("WARC-Refers-To", record_id("response", refers_to, own)), ("WARC-Profile", "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest")]
     note = f"page-id: {'' if page_id is None else page_id}\r\n" + (f"refers-to-page: {refers_to}\r\n" if refers_to is not None else "")
     return b"".join([
-        record("request", [("WARC-Record-ID", record_id("request", page_id)), *ids, ("WARC-Concurrent-To", anchor), ("Content-Type", "application/http; msgtype=request")], f"GET {target or '/'} HTTP/1.1\r\n\r\n".encode()),
+        record("request", [("WARC-Record-ID", record_id("request", page_id, own)), *ids, ("WARC-Concurrent-To", anchor), ("Content-Type", "application/http; msgtype=request")], f"GET {target or '/'} HTTP/1.1\r\n\r\n".encode()),
         record(kind, main, http + (payload if refers_to is None else b"")),
-        record("metadata", [("WARC-Record-ID", record_id("metadata", page_id)), *ids, ("WARC-Concurrent-To", anchor), ("Content-Type", "application/warc-fields")], note.encode()),
+        record("metadata", [("WARC-Record-ID", record_id("metadata", page_id, own)), *ids, ("WARC-Concurrent-To", anchor), ("Content-Type", "application/warc-fields")], note.encode()),
     ])
 
 
@@ -180,8 +182,10 @@ def write_archives(pages: DataFrame, smallest: int = 0, file_bytes: int = 1 << 2
     body = F.coalesce("html", F.lit("")).cast("binary")
     keys = pages.select("page_id", F.sha1(body).alias("sha"), F.octet_length(body).alias("size")).where(F.col("size") >= smallest)
     first = keys.groupBy("sha", "size").agg(F.min("page_id").alias("refers_to"), F.count("*").alias("n")).where("n > 1").drop("n")
-    revisits = keys.join(first, ["sha", "size"]).where("page_id <> refers_to").select("page_id", "refers_to").distinct()
-    files = pages.join(revisits, "page_id", "left").mapInArrow(_write(root, file_bytes), "path string, captures long, bytes long")
+    later = (F.col("page_id").isNull() & F.col("refers_to").isNotNull()) | (F.col("page_id") > F.col("refers_to"))
+    revisits = keys.join(first, ["sha", "size"]).where(later).select(F.col("page_id").alias("own"), F.col("sha").alias("of"), "refers_to").distinct()
+    rows = pages.withColumn("sha", F.sha1(body)).join(revisits, F.col("page_id").eqNullSafe(F.col("own")) & (F.col("sha") == F.col("of")), "left")
+    files = rows.select("page_id", "url", "html", "refers_to").mapInArrow(_write(root, file_bytes), "path string, captures long, bytes long")
     return root, materialize(files, "archive-manifest")
 
 
@@ -194,24 +198,28 @@ def assemble(records: DataFrame) -> DataFrame:
     """One nested row per capture: ``capture_id, target, response, request, metadata``.
 
     A record belongs to the record it is concurrent to, else to itself. Captures whose response or revisit is
-    missing have a null ``response``; repeated records of one kind are kept once (the first by id).
+    missing have a null ``response``. A capture that was written several times is as many rows.
     """
     key = F.coalesce("concurrent_to", "record_id")
     pick = lambda on, *fields: F.min(F.when(on, F.struct(*fields)))
-    return records.groupBy(key.alias("capture_id")).agg(
-        F.min("target").alias("target"),
+    main = F.col("kind").isin("response", "revisit")
+    captures = records.groupBy(key.alias("capture_id"), "target").agg(
+        F.greatest(F.count_if(main), F.lit(1)).cast("int").alias("copies"),
         pick(F.col("kind").isin("response", "revisit"), "record_id", "kind", "payload_digest", "payload_bytes", "refers_to").alias("response"),
         pick(F.col("kind") == "request", "record_id").alias("request"),
         pick(F.col("kind") == "metadata", "record_id", "page_id", F.col("note").alias("refers_to_page")).alias("metadata"),
     )
+    return captures.withColumn("copy", F.explode(F.sequence(F.lit(1), F.col("copies")))).drop("copy", "copies")
 
 
 def archive_round_trip(pages: DataFrame, smallest: int = 0) -> DataFrame:
     """``pages`` written as archives, read back and assembled: ``page_id, payload_bytes, payload_digest, record_type,
     refers_to`` per page.
 
-    A null html is an empty payload, a null url an empty target. Rows that repeat a ``page_id`` (a null one too) are one capture;
-    other columns are ignored; an empty table gives an empty result.
+    One row per input row. A null html is an empty payload, a null url an empty target. Rows that share a ``page_id`` (a
+    null one too) but not their payload are captures of their own; rows that repeat both are written, and come back, as
+    often as they stand there, all of one type. A null ``page_id`` counts as larger than any other, and payloads that
+    only pages without id have are responses. Other columns are ignored; an empty table gives an empty result.
     """
     captures = assemble(read_records(*write_archives(pages, smallest)))
     return captures.select(
