@@ -5,6 +5,7 @@ from __future__ import annotations
 import tempfile
 import uuid
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -28,12 +29,54 @@ def scratch_path(spark: SparkSession, name: str) -> str:
     return f"{scratch_root(spark)}/{name}-{uuid.uuid4().hex}"
 
 
-def materialize(df: DataFrame, name: str) -> DataFrame:
-    """Write ``df`` once as Parquet in the shared folder and read it back; cuts lineage, survives lost executors."""
+_BATCH = "spark.sql.execution.arrow.maxRecordsPerBatch"
+
+
+def materialize(df: DataFrame, name: str, batch_rows: int = 2000) -> DataFrame:
+    """Write ``df`` once as Parquet in the shared folder and read it back; cuts lineage, survives lost executors.
+
+    While it is written, Arrow batches hold at most ``batch_rows`` rows, so that batches of whole texts stay small.
+    """
     spark = df.sparkSession
     path = scratch_path(spark, name)
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    before = spark.conf.get(_BATCH)
+    spark.conf.set(_BATCH, str(min(int(before), batch_rows) if int(before) > 0 else batch_rows))
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.set(_BATCH, before)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._scratch = path
+    return out
+
+
+def discard(df: DataFrame) -> None:
+    """Deletes a table that ``materialize`` returned, when all that is made of it has been written."""
+    spark = df.sparkSession
+    path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(df._scratch)
+    path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+
+
+def sliced(batches, rows: int = 1024):
+    """Rows in smaller batches: their Python objects are held at once."""
+    for batch in batches:
+        for lo in range(0, batch.num_rows, rows):
+            yield batch.slice(lo, rows)
+        pa.default_memory_pool().release_unused()
+
+
+def row_key(*columns: str):
+    """A number for the row's ``columns``; with ``doc_id`` it names the rows that a verdict on these columns holds for."""
+    return F.xxhash64(*columns)
+
+
+def without(docs: DataFrame, gone: DataFrame, columns: list[str], name: str) -> DataFrame:
+    """Rows of ``docs`` whose ``doc_id`` (a null one too) and ``row_key(*columns)`` are not in ``gone(doc_id, row)``.
+
+    ``gone`` is written first: its size is known then, so it is broadcast when small and the rows stay where they are.
+    """
+    gone = materialize(gone.select(F.col("doc_id").alias("_gone_id"), F.col("row").alias("_gone_row")).distinct(), name)
+    return docs.join(gone, F.col("doc_id").eqNullSafe(F.col("_gone_id")) & (row_key(*columns) == F.col("_gone_row")), "left_anti")
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

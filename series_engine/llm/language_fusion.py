@@ -13,10 +13,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import materialize
+from .common import materialize, row_key, sliced, without
 
 SLOTS = 1 << 16
 UNKNOWN = "und"
+EVIDENCE = ("text", "lang", "source")
 # fixed values: languages that address suffixes stand for
 SUFFIXES = {"de": "de", "at": "de", "fr": "fr", "es": "es", "mx": "es", "ar": "es", "uk": "en", "us": "en", "au": "en", "ie": "en", "it": "it", "nl": "nl", "pt": "pt", "br": "pt"}
 
@@ -56,7 +57,7 @@ def _score(langs: list[str], logp: np.ndarray, sharpness: float, most: int):
     count as independent."""
 
     def kernel(batches):
-        for batch in batches:
+        for batch in sliced(batches):
             scores, letters = [], []
             for t in batch.column("text").to_pylist():
                 slots = trigram_slots(t or b"")
@@ -66,40 +67,34 @@ def _score(langs: list[str], logp: np.ndarray, sharpness: float, most: int):
                     scores.append((mean * min(len(slots), most) * sharpness).tolist())
                 else:
                     scores.append([0.0] * logp.shape[1])
-            keep = [batch.column(c) for c in ("doc_id", "host", "declared", "suffix")]
-            yield pa.record_batch([*keep, pa.array(letters, pa.int64()), pa.array(scores, pa.list_(pa.float64()))], names=["doc_id", "host", "declared", "suffix", "letters", "loglik"])
+            names = ["doc_id", "row", "host", "declared", "suffix"]
+            yield pa.record_batch([*(batch.column(c) for c in names), pa.array(letters, pa.int64()), pa.array(scores, pa.list_(pa.float64()))], names=[*names, "letters", "loglik"])
 
     return kernel
 
 
-def identify(docs: DataFrame, per_language: int = 300, sharpness: float = 0.2, most: int = 400, smoothing: float = 20.0, trust: float = 0.9, accept: float = 0.5) -> DataFrame:
-    """``docs(doc_id, text, lang, source)`` -> ``doc_id, language, posterior, text_language, host_prior, accepted``.
-
-    A text without letters (null or empty among them) has no evidence of its own: it is ``und`` and not
-    accepted, as is one that a flat background explains better than every language does, or whose posterior is
-    under ``accept``. Null ``lang`` or ``source`` give no evidence. Without labelled rows all is ``und``. One row
-    per input row; an empty table gives an empty result. ``per_language`` bounds the training sample; host
-    counts cover all documents.
-    """
-    schema = "doc_id long, language string, posterior double, text_language string, host_prior double, accepted boolean"
+def judged(docs: DataFrame, per_language: int = 300, sharpness: float = 0.2, most: int = 400, smoothing: float = 20.0, trust: float = 0.9, accept: float = 0.5, unknown: float = 0.5) -> DataFrame:
+    """As ``identify``, with ``row``: the key of the columns that the verdict is on."""
+    schema = "doc_id long, row long, language string, posterior double, text_language string, host_prior double, accepted boolean"
     names = set(docs.columns)
     col = lambda c: F.col(c).cast("string") if c in names else F.lit(None).cast("string")
-    docs = docs.select("doc_id", "text", col("lang").alias("lang"), col("source").alias("source"))
+    docs = docs.select("doc_id", row_key(*[c for c in EVIDENCE if c in names]).alias("row"), "text", col("lang").alias("lang"), col("source").alias("source"))
     langs, logp = train_trigrams(sample_rows(docs, per_language) or [("", UNKNOWN)])
     if langs == [UNKNOWN]:
-        return docs.select("doc_id", F.lit(UNKNOWN).alias("language"), F.lit(0.0).alias("posterior"), F.lit(UNKNOWN).alias("text_language"), F.lit(0.0).alias("host_prior"), F.lit(False).alias("accepted"))
+        return docs.select("doc_id", "row", F.lit(UNKNOWN).alias("language"), F.lit(0.0).alias("posterior"), F.lit(UNKNOWN).alias("text_language"), F.lit(0.0).alias("host_prior"), F.lit(False).alias("accepted"))
     markup = F.regexp_extract("text", r"(?i)<html[^>]*\blang\s*=\s*[\"']?([a-z]{2})", 1)
     suffix = F.regexp_extract("source", r"(?i)^(?:https?://)?[^/:?#\s]*\.([a-z]{2})(?:[/:?#]|$)", 1)
     suffixes = F.create_map(*[F.lit(x) for kv in SUFFIXES.items() for x in kv])
     evidence = docs.select(
         "doc_id",
+        "row",
         F.coalesce(F.regexp_extract("source", r"^(?:[a-z]+://)?([^/?#\s]*)", 1), F.lit("")).alias("host"),
         F.lower(F.coalesce(F.substring("lang", 1, 2), F.when(markup != "", markup))).alias("declared"),
         F.try_element_at(suffixes, F.lower(suffix)).alias("suffix"),
         F.coalesce("text", F.lit("")).cast("binary").alias("text"),
     )
     scored = materialize(
-        evidence.mapInArrow(_score(langs, logp, sharpness, most), "doc_id long, host string, declared string, suffix string, letters long, loglik array<double>"), "language-scores"
+        evidence.mapInArrow(_score(langs, logp, sharpness, most), "doc_id long, row long, host string, declared string, suffix string, letters long, loglik array<double>"), "language-scores"
     )
     names_array = F.array(*map(F.lit, langs))
     top = F.expr(f"array_position(slice(loglik, 1, {len(langs)}), array_max(slice(loglik, 1, {len(langs)}))) - 1")
@@ -131,14 +126,16 @@ def identify(docs: DataFrame, per_language: int = 300, sharpness: float = 0.2, m
                 for k, lang in enumerate(langs)
             ]),
         )
+        .withColumn("none", F.col("loglik")[len(langs)] + float(np.log(unknown)) + F.when(F.col("declared").isin(langs), float(np.log(hit))).otherwise(0.0) + F.when(F.col("suffix").isin(langs), float(np.log(hit))).otherwise(0.0))
         .withColumn("best", F.array_max("logpost"))
         .withColumn("at", (F.array_position("logpost", F.col("best")) - 1).cast("int"))
-        .withColumn("posterior", 1 / F.aggregate("logpost", F.lit(0.0), lambda s, x: s + F.exp(x - F.col("best"))))
+        .withColumn("posterior", 1 / (F.aggregate("logpost", F.lit(0.0), lambda s, x: s + F.exp(x - F.col("best"))) + F.exp(F.least(F.col("none") - F.col("best"), F.lit(50.0)))))
     )
-    known = (F.col("letters") > 0) & (F.array_max(F.slice("loglik", 1, len(langs))) > F.col("loglik")[len(langs)])
+    known = (F.col("letters") > 0) & (F.col("best") > F.col("none"))
     accepted = known & (F.col("posterior") >= accept)
     return fused.select(
         "doc_id",
+        "row",
         F.when(known, names_array[F.col("at")]).otherwise(UNKNOWN).alias("language"),
         "posterior",
         F.when(F.col("letters") > 0, names_array[top.cast("int")]).otherwise(UNKNOWN).alias("text_language"),
@@ -153,7 +150,23 @@ def _schema(ddl: str):
     return StructType.fromDDL(ddl)
 
 
-def keep_identified(docs: DataFrame) -> DataFrame:
-    """Rows of ``docs`` whose language is identified, all columns kept; rejected documents go."""
-    gone = identify(docs).where(~F.col("accepted")).select("doc_id").distinct()
-    return docs.join(gone, "doc_id", "left_anti")
+def identify(docs: DataFrame, **options) -> DataFrame:
+    """``docs(doc_id, text, lang, source)`` -> ``doc_id, language, posterior, text_language, host_prior, accepted``.
+
+    A text without letters (null or empty among them) has no evidence of its own: it is ``und`` and not
+    accepted, as is one that a flat background (a class of its own, of prior ``unknown``, that no declaration or suffix
+    speaks for) explains better than every language does with all its evidence, or whose posterior is under ``accept``. Null ``lang`` or ``source`` give no evidence. Without labelled rows all is ``und``. One row
+    per input row; an empty table gives an empty result. ``per_language`` bounds the training sample; host
+    counts cover all documents.
+    """
+    return judged(docs, **options).drop("row")
+
+
+def keep_identified(docs: DataFrame, **options) -> DataFrame:
+    """Rows of ``docs`` whose language is identified, all columns kept; rejected documents go.
+
+    The verdict is on a row's own text, ``lang`` and ``source``: rows that share its ``doc_id`` (a null one too) but not these
+    are judged for themselves, rows that repeat them go or stay together. An empty table stays empty.
+    """
+    gone = judged(docs, **options).where(~F.col("accepted")).select("doc_id", "row")
+    return without(docs, gone, [c for c in EVIDENCE if c in docs.columns], "unidentified")

@@ -14,7 +14,8 @@ from collections import defaultdict
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
+
+from .common import row_key, sliced, without
 
 _WORD = re.compile(r"[^\W_]+")
 _BASE = np.uint64(0x9E3779B97F4A7C15)
@@ -127,14 +128,14 @@ def _match(block: list[tuple[int, str]], least: int, coverage: float):
     def kernel(batches):
         if not made:
             made.append(Benchmark(block, least))
-        for batch in batches:
-            cols: list[list] = [[], [], [], []]
-            for doc_id, text in zip(batch.column("doc_id").to_pylist(), batch.column("text").to_pylist()):
-                for row in made[0].matches(text, coverage):
-                    for c, v in zip(cols, (doc_id, *row)):
+        for batch in sliced(batches):
+            cols: list[list] = [[], [], [], [], []]
+            for doc_id, key, text in zip(*(batch.column(c).to_pylist() for c in ("doc_id", "row", "text"))):
+                for found in made[0].matches(text, coverage):
+                    for c, v in zip(cols, (doc_id, key, *found)):
                         c.append(v)
-            types = (pa.int64(), pa.int64(), pa.float64(), pa.int64())
-            yield pa.record_batch([pa.array(c, t) for c, t in zip(cols, types)], names=["doc_id", "item_id", "coverage", "tiles"])
+            types = (pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.int64())
+            yield pa.record_batch([pa.array(c, t) for c, t in zip(cols, types)], names=["doc_id", "row", "item_id", "coverage", "tiles"])
 
     return kernel
 
@@ -152,7 +153,19 @@ def _blocks(benchmark: DataFrame, most_chars: int):
         yield block
 
 
-def contaminated(docs: DataFrame, benchmark: DataFrame, least: int = 5, coverage: float = 0.8, block_chars: int = 8_000_000) -> DataFrame:
+def tiled(docs: DataFrame, benchmark: DataFrame, least: int = 5, coverage: float = 0.8, block_chars: int = 8_000_000) -> DataFrame:
+    """``doc_id, row, item_id, coverage, tiles``: as ``contaminated``, with the row's key of its text."""
+    out = None
+    for block in _blocks(benchmark, block_chars):
+        rows = docs.select("doc_id", row_key("text").alias("row"), "text")
+        part = rows.mapInArrow(_match(block, least, coverage), "doc_id long, row long, item_id long, coverage double, tiles long")
+        out = part if out is None else out.union(part)
+    if out is None:
+        out = docs.sparkSession.createDataFrame([], "doc_id long, row long, item_id long, coverage double, tiles long")
+    return out
+
+
+def contaminated(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
     """-> ``doc_id, item_id, coverage, tiles``: items whose words are covered to ``coverage`` by a document's tiles.
 
     The benchmark is a stated query set: it goes to the tasks in blocks of ``block_chars`` characters, each
@@ -160,16 +173,13 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, least: int = 5, coverage
     nothing; an item of fewer than ``least`` words must occur as a whole; repeated items and rows count each
     for itself; empty tables give an empty result.
     """
-    out = None
-    for block in _blocks(benchmark, block_chars):
-        part = docs.select("doc_id", "text").mapInArrow(_match(block, least, coverage), "doc_id long, item_id long, coverage double, tiles long")
-        out = part if out is None else out.union(part)
-    if out is None:
-        out = docs.sparkSession.createDataFrame([], "doc_id long, item_id long, coverage double, tiles long")
-    return out
+    return tiled(docs, benchmark, **options).drop("row")
 
 
 def drop_contaminated(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
-    """Rows of ``docs`` that cover no benchmark item, all columns kept."""
-    gone = contaminated(docs, benchmark, **options).select("doc_id").distinct()
-    return docs.join(gone, "doc_id", "left_anti")
+    """Rows of ``docs`` that cover no benchmark item, all columns kept.
+
+    The verdict is on a row's own text: rows that share its ``doc_id`` (a null one too) but not its text are judged
+    for themselves, rows that repeat both go together. Null and wordless texts stay; empty tables change nothing.
+    """
+    return without(docs, tiled(docs, benchmark, **options), ["text"], "contaminated")
