@@ -15,6 +15,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import sliced
+
 _TAG = re.compile(r"<!--.*?(?:-->|\Z)|<(/?)([a-zA-Z][a-zA-Z0-9:-]*)((?:[^<>\"']|\"[^\"]*\"|'[^']*')*+)>|<![^>]*>|<\?[^>]*>", re.S)
 _ATTRIBUTE = re.compile(r"""(?:\b(class|id|role)|\b(hidden)\b)(?:\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+)))?""", re.I)
 _SPACE = re.compile(r"\s+")
@@ -41,9 +43,12 @@ LABELLED = np.array([
     [1, 1.00, 30, 0.00, 2, 0.60, 1, 0, 1], [40, 0.60, 3, 0.50, 6, 0.80, 1, 0, 1], [70, 0.00, 1, 0.90, 1, 0.90, 1, 0, 1], [4, 0.50, 8, 0.00, 7, 0.30, 1, 0, 1], [1, 0.00, 0, 0.00, 1, 0.50, 1, 0, 1],
     [80, 0.00, 4, 0.50, 60, 0.00, 0, 0, 1], [35, 0.05, 60, 0.00, 40, 0.00, 0, 0, 1], [120, 0.10, 1, 1.00, 2, 1.00, 0, 0, 1], [22, 0.00, 90, 0.00, 75, 0.10, 0, 0, 1],
     [8, 0.00, 50, 0.00, 70, 0.00, 0, 0, 1], [12, 0.00, 40, 0.00, 33, 0.00, 0, 0, 1], [6, 0.00, 3, 0.80, 110, 0.00, 0, 0, 1], [16, 0.10, 25, 0.00, 60, 0.00, 0, 0, 1],
-    [1, 1.00, 1, 1.00, 1, 1.00, 0, 0, 0], [3, 1.00, 2, 1.00, 4, 1.00, 0, 0, 0], [6, 0.90, 80, 0.00, 5, 1.00, 0, 0, 0], [4, 0.00, 2, 1.00, 3, 1.00, 0, 0, 0],
-    [5, 0.00, 4, 0.50, 6, 0.40, 0, 0, 0], [30, 0.80, 20, 0.90, 15, 0.70, 0, 0, 0], [9, 0.60, 3, 1.00, 40, 0.00, 0, 0, 0], [2, 0.00, 3, 0.00, 1, 0.00, 0, 0, 0],
-    [14, 0.70, 60, 0.00, 50, 0.00, 0, 0, 0], [7, 0.00, 4, 0.00, 3, 0.60, 0, 0, 0], [50, 0.75, 6, 0.50, 2, 1.00, 0, 0, 0], [4, 0.00, 0, 0.00, 2, 1.00, 0, 0, 0],
+    [10, 0.00, 0, 0.00, 0, 0.00, 0, 0, 1], [3, 0.00, 0, 0.00, 70, 0.00, 0, 0, 1], [3, 0.00, 1, 1.00, 70, 0.00, 0, 0, 1], [2, 0.00, 40, 0.00, 60, 0.00, 0, 0, 1],
+    [4, 0.00, 35, 0.00, 20, 0.00, 0, 0, 1], [1, 0.00, 0, 0.00, 0, 0.00, 0, 0, 1], [5, 0.00, 50, 0.00, 0, 0.00, 0, 0, 1], [6, 0.00, 12, 0.00, 9, 0.00, 0, 0, 1],
+    [9, 0.00, 1, 1.00, 2, 1.00, 0, 0, 1], [3, 0.00, 2, 0.00, 4, 0.00, 0, 0, 1], [7, 0.20, 30, 0.00, 40, 0.00, 0, 0, 1], [12, 0.00, 2, 1.00, 0, 0.00, 0, 0, 1],
+    [1, 1.00, 1, 1.00, 1, 1.00, 0, 0, 0], [3, 1.00, 2, 1.00, 4, 1.00, 0, 0, 0], [6, 0.90, 80, 0.00, 5, 1.00, 0, 0, 0],
+    [2, 0.50, 4, 0.50, 6, 0.40, 0, 0, 0], [30, 0.80, 20, 0.90, 15, 0.70, 0, 0, 0], [9, 0.60, 3, 1.00, 40, 0.00, 0, 0, 0], [2, 1.00, 3, 0.00, 1, 0.00, 0, 0, 0],
+    [14, 0.70, 60, 0.00, 50, 0.00, 0, 0, 0], [7, 0.60, 4, 0.70, 3, 0.60, 0, 0, 0], [50, 0.75, 6, 0.50, 2, 1.00, 0, 0, 0], [4, 0.75, 0, 0.00, 2, 1.00, 0, 0, 0],
 ])
 
 
@@ -102,7 +107,7 @@ def text_blocks(page: str) -> list[tuple[str, int, int, bool, bool]]:
         if end > at and not dropped:
             data = page[at:end]
             cut = data.rfind("<") if not m else -1
-            if cut >= 0 and re.match(r"<[/a-zA-Z!]", data[cut:]):
+            if cut >= 0 and re.match(r"<(?:[/a-zA-Z!]|\Z)", data[cut:]):
                 data = data[:cut]  # the page breaks off inside a tag
             pieces.append(data)
             if links:
@@ -190,7 +195,7 @@ def main_text(page: str | None, tree=_TREE) -> str:
 
 
 def _extract(batches):
-    for batch in batches:
+    for batch in sliced(batches):
         texts = [main_text(t) for t in batch.column("html").to_pylist()]
         cols = [batch.column("page_id"), batch.column("url"), pa.array(texts, pa.string()), pa.array(map(len, texts), pa.int64())]
         yield pa.record_batch(cols, names=["page_id", "url", "text", "n_chars"])

@@ -16,6 +16,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import sliced
+
 KINDS = ("email", "ip", "card", "phone")
 
 _LOCAL = frozenset("abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789._%+-")
@@ -186,7 +188,7 @@ def _line(spans: dict[str, list[tuple[int, int]]]) -> str:
 
 
 def _find(batches):
-    for batch in batches:
+    for batch in sliced(batches):
         rows = [find_spans(t) for t in batch.column("text").to_pylist()]
         cols = [batch.column("doc_id")]
         cols += [pa.array([len(p[k]) for p, _ in rows], pa.int64()) for k in KINDS]
@@ -231,7 +233,7 @@ def mask_pii(docs: DataFrame) -> DataFrame:
     at = names.index("text")
 
     def kernel(batches):
-        for batch in batches:
+        for batch in sliced(batches):
             old = batch.column(at).to_pylist()
             cols = list(batch.columns)
             cols[at] = pa.array([mask_text(t) for t in old], pa.string())
