@@ -1,14 +1,14 @@
 """SimHash near-duplicates found with BK-trees.
 
 A document's fingerprint has a bit set where over half of its word-shingle hashes have it. Distinct
-fingerprints are routed to shards by exact agreement on chosen bits. Each shard is a BK-tree whose children
+fingerprints are dealt to shards by exact agreement on chosen bits. Each shard is a BK-tree whose children
 are keyed by the integer Hamming distance to the parent, and queries follow only edges within the radius.
-Crowded routes are cut into shards of bounded size; the fingerprints of one shard query the later shards'
-trees. Trees reach the tasks by the shuffle, never through the driver, and a shard returns one edge per
+Crowded shards are cut into parts of bounded size; the fingerprints of one part query the later parts'
+trees. Trees reach the tasks by the shuffle, never through the driver (all fingerprints may not pass there), and a shard returns one edge per
 fingerprint at most (to its root there), never its pairs.
 
-``exact_routes`` (small radius): the word is cut in ``2 * radius`` pieces of which ``radius`` must agree, so no
-pair is lost. ``sampled_routes`` (large radius): random bit samples, a pair at ``d`` of ``b`` bits is found by
+``pieces_of`` (small radius): the word is cut in ``radius + 1`` pieces of which one must agree, so no pair is lost;
+how many of a piece's bits deal the shards follows the number of fingerprints. ``sampled_routes`` (large radius): random bit samples, a pair at ``d`` of ``b`` bits is found by
 one of ``n`` routes of ``s`` bits with probability ``1 - (1 - (1 - d/b)^s)^n``.
 
 ``drop_near_copies`` is exact: an edge is a pair whose sets of distinct shingles have a Jaccard similarity of
@@ -22,13 +22,14 @@ from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import components, local_roots, materialize
+from .common import components, discard, local_roots, materialize, sliced
 
-LEAF = 64
+LEAF = 16
 
 
 def shingle_hashes(text: bytes, width: int = 3) -> np.ndarray:
@@ -69,7 +70,7 @@ def fingerprint_of(h: np.ndarray, words: int = 1) -> bytes:
 
 def _fingerprints(width: int, words: int):
     def kernel(batches):
-        for batch in batches:
+        for batch in sliced(batches):
             prints = [fingerprint(t or b"", width, words) for t in batch.column("text").to_pylist()]
             yield pa.record_batch([batch.column("doc_id"), pa.array(prints, pa.binary())], names=["doc_id", "fp"])
 
@@ -203,6 +204,33 @@ def _search(radius: int, most: int | None = None):
     return kernel
 
 
+def pieces_of(bits: int, radius: int) -> list[np.ndarray]:
+    """``radius + 1`` pieces of the word: within ``radius`` differing bits, at least one piece is the same."""
+    return np.array_split(np.arange(bits), radius + 1)
+
+
+def shard_links(prints: DataFrame, pieces: list[np.ndarray], radius: int, shard_rows: int = 4096) -> DataFrame:
+    """Distinct ``prints(fp, rep)`` -> ``(a, b)`` edges between reps that span the links of up to ``radius`` bits.
+
+    Each piece deals the fingerprints to shards by its first bits, as many as give shards of about ``shard_rows`` in this
+    table; a shard is one BK-tree that its own fingerprints query. A shard with over four times as many is dealt by the
+    whole piece instead, and what is still larger than ``shard_rows`` then is cut in parts, each part's tree queried by all parts.
+    """
+    few = max(0, (prints.count() // shard_rows).bit_length())
+    short = [p[: min(few, len(p))] for p in pieces]
+    names = "route int, band long, fp binary, rep long"
+    crowded = prints.select("fp").mapInArrow(_routed(short, False), "route int, band long").groupBy("route", "band").count().where(F.col("count") > 4 * shard_rows).select("route", "band")
+    crowded = materialize(crowded, "crowded-shards")
+    rows = prints.mapInArrow(_routed(short, True), names)
+    order = ["route", "band", "p", "q"]
+    plain = rows.join(crowded, ["route", "band"], "left_anti").select("route", "band", *[F.lit(0).alias(c) for c in ("p", "q", "own")], "fp", "rep")
+    links = plain.repartition(*order[:2]).sortWithinPartitions(*order, "fp").mapInArrow(_search(radius), "a long, b long")
+    if crowded.isEmpty():
+        return links
+    again = rows.join(crowded, ["route", "band"], "left_semi").select("fp", "rep").distinct()
+    return links.union(fingerprint_links(again, pieces, radius, shard_rows))
+
+
 def fingerprint_links(prints: DataFrame, routes: list[np.ndarray], radius: int, shard_rows: int = 1024) -> DataFrame:
     """Distinct ``prints(fp, rep)`` -> ``(a, b)`` edges between reps that span the links of up to ``radius`` bits."""
     crowd = (
@@ -221,20 +249,20 @@ def fingerprint_links(prints: DataFrame, routes: list[np.ndarray], radius: int,
     return shards.repartition(*order).sortWithinPartitions(*order).mapInArrow(_search(radius), "a long, b long")
 
 
-def simhash_groups(docs: DataFrame, width: int = 3, radius: int = 2, words: int = 1, routes: list[np.ndarray] | None = None) -> DataFrame:
+def simhash_groups(docs: DataFrame, width: int = 3, radius: int = 2, words: int = 1, shard_rows: int = 4096) -> DataFrame:
     """``docs(doc_id, text)`` -> ``doc_id, fingerprint, component_id``, one row per input row.
 
     A null or empty text, or one of white space only, has fingerprint zero and links like any other; a text
     with fewer words than ``width`` is one shingle. Equal fingerprints (repeated rows among them) are one class
-    whose id is the smallest ``doc_id``. Other columns are ignored; an empty table gives an empty result.
+    whose id is the smallest ``doc_id``; rows without one link like others, and a class of only such rows has a null id. Other columns are ignored; an empty table gives an empty result.
     """
     prints = materialize(
         docs.select("doc_id", F.coalesce("text", F.lit("")).cast("binary").alias("text")).mapInArrow(_fingerprints(width, words), "doc_id long, fp binary"),
         "fingerprints",
     )
-    distinct = materialize(prints.groupBy("fp").agg(F.min("doc_id").alias("rep")), "fingerprint-classes")
-    parts = components(fingerprint_links(distinct, routes or exact_routes(64 * words, radius), radius))
-    label = distinct.join(parts.withColumnRenamed("node", "rep"), "rep", "left").select("fp", F.coalesce("component", "rep").alias("component_id"))
+    distinct = materialize(prints.groupBy("fp").agg(F.coalesce(F.min("doc_id"), F.lit(1 << 62) + F.shiftrightunsigned(F.xxhash64("fp"), 2)).alias("rep")), "fingerprint-classes")
+    parts = components(shard_links(distinct, pieces_of(64 * words, radius), radius, shard_rows))
+    label = distinct.join(parts.withColumnRenamed("node", "rep"), "rep", "left").select("fp", F.coalesce("component", "rep").alias("component_id")).withColumn("component_id", F.when(F.col("component_id") < 1 << 62, F.col("component_id")))
     return prints.join(label, "fp").select("doc_id", F.lower(F.hex("fp")).alias("fingerprint"), "component_id")
 
 
@@ -245,13 +273,6 @@ def fingerprint_candidates(prints: DataFrame, routes: list[np.ndarray], radius:
     return rows.select(*order, *[F.lit(0).alias(c) for c in ("p", "q", "own")], "fp", "rep").mapInArrow(_search(radius, shard_rows), "a long, b long")
 
 
-def _sliced(batches, rows: int = 1024):
-    """Texts in smaller batches: their sets are held at once."""
-    for batch in batches:
-        for lo in range(0, batch.num_rows, rows):
-            yield batch.slice(lo, rows)
-
-
 def shingle_set(text: bytes, width: int) -> np.ndarray:
     """The distinct shingle hashes, ascending."""
     return np.unique(shingle_hashes(text, width))
@@ -278,7 +299,7 @@ def common_shingles(texts: DataFrame, width: int, sample: int = 20_000, least: i
     """
 
     def kernel(batches):
-        for batch in _sliced(batches):
+        for batch in sliced(batches):
             sets = [shingle_set(t, width) for t in batch.column("text").to_pylist()]
             keys = [xxhash.xxh3_128_digest(h.tobytes()) for h in sets]
             yield pa.record_batch([pa.array(keys, pa.binary()), pa.array([h.view(np.int64) for h in sets], pa.list_(pa.int64()))], names=["key", "shingles"])
@@ -292,14 +313,58 @@ def common_shingles(texts: DataFrame, width: int, sample: int = 20_000, least: i
     return common[order], len(common) - order
 
 
+def parity_sketch(h: np.ndarray, most: int = 1 << 16) -> bytes:
+    """Parity of the members that fall on each bit; about two bits a member, a power of two of them.
+
+    Two sketches, folded to one width, differ in no more bits than there are members of only one of the sets.
+    """
+    bits = min(most, max(256, 1 << (2 * max(1, len(h)) - 1).bit_length()))
+    return np.packbits(np.bincount((h & np.uint64(bits - 1)).astype(np.int64), minlength=bits) & 1 == 1).tobytes()
+
+
+def _fold(x: np.ndarray, width: int) -> np.ndarray:
+    """Sketches in bytes, folded to ``width`` of them."""
+    return np.bitwise_xor.reduce(x.reshape(len(x), -1, width), axis=1)
+
+
+def sketches_allow(batch: pa.RecordBatch, share: tuple[int, int]) -> np.ndarray:
+    """Whether the sets of a pair can be similar by their sizes ``n, m`` and sketches ``x, y``; never false for pairs that are."""
+    n, m = batch.column("n").to_numpy().astype(np.int64), batch.column("m").to_numpy().astype(np.int64)
+    ok = np.minimum(n, m) * share[1] >= np.maximum(n, m) * share[0]
+    x, y = batch.column("x"), batch.column("y")
+    wx, wy = pc.binary_length(x).to_numpy(), pc.binary_length(y).to_numpy()
+    for a, b in {(int(a), int(b)) for a, b in zip(wx[ok], wy[ok])}:
+        at = np.flatnonzero(ok & (wx == a) & (wy == b))
+        for lo in range(0, len(at), 4096):
+            some = at[lo : lo + 4096]
+            left, right = (np.frombuffer(b"".join(c.take(pa.array(some)).to_pylist()), np.uint8).reshape(len(some), -1) for c in (x, y))
+            width = min(a, b)
+            apart = np.bitwise_count(_fold(left, width) ^ _fold(right, width)).sum(axis=1, dtype=np.int64)
+            ok[some] = apart * (share[0] + share[1]) <= (n[some] + m[some]) * (share[1] - share[0])
+    return ok
+
+
+def possible_pairs(pairs: DataFrame, own: DataFrame, share: tuple[int, int]) -> DataFrame:
+    """The ``pairs(a, b)`` that sizes and sketches don't rule out."""
+
+    def kernel(batches):
+        for batch in batches:
+            if batch.num_rows:
+                yield pa.record_batch([batch.column("a"), batch.column("b")], names=["a", "b"]).filter(pa.array(sketches_allow(batch, share)))
+
+    with_b = pairs.join(own.select(F.col("rep").alias("b"), F.col("size").alias("m"), F.col("sketch").alias("y")), "b")
+    both = with_b.join(own.select(F.col("rep").alias("a"), F.col("size").alias("n"), F.col("sketch").alias("x")), "a")
+    return both.select("a", "b", "n", "m", "x", "y").mapInArrow(kernel, "a long, b long")
+
+
 def _profiles(width: int, words: int, common: np.ndarray, rank: np.ndarray, share: tuple[int, int]):
     def kernel(batches):
-        for batch in _sliced(batches):
+        for batch in sliced(batches):
             sets = [shingle_set(t, width) for t in batch.column("text").to_pylist()]
             keys = [xxhash.xxh3_128_digest(h.tobytes()) for h in sets]
             prefixes = [set_prefix(h, common, rank, share).view(np.int64) for h in sets]
-            cols = [pa.array(keys, pa.binary()), pa.array([len(h) for h in sets], pa.int32()), pa.array([fingerprint_of(h, words) for h in sets], pa.binary()), pa.array(prefixes, pa.list_(pa.int64()))]
-            yield pa.record_batch([batch.column("doc_id"), *cols], names=["doc_id", "key", "size", "fp", "prefix"])
+            cols = [pa.array(keys, pa.binary()), pa.array([len(h) for h in sets], pa.int32()), pa.array([fingerprint_of(h, words) for h in sets], pa.binary()), pa.array([parity_sketch(h) for h in sets], pa.binary()), pa.array(prefixes, pa.list_(pa.int64()))]
+            yield pa.record_batch([batch.column("doc_id"), *cols], names=["doc_id", "key", "size", "fp", "sketch", "prefix"])
 
     return kernel
 
@@ -389,13 +454,13 @@ def jaccard_edges(pairs: DataFrame, classes: DataFrame, texts: DataFrame, width:
     """The ``pairs(a, b)`` of class representatives whose sets have a Jaccard similarity of ``share`` or more."""
 
     def sets_of(batches):
-        for batch in _sliced(batches):
+        for batch in sliced(batches):
             sets = [shingle_set(t, width) for t in batch.column("text").to_pylist()]
             keep = [i for i, (h, k) in enumerate(zip(sets, batch.column("key").to_pylist())) if xxhash.xxh3_128_digest(h.tobytes()) == k]
             yield pa.record_batch([batch.column("rep").take(pa.array(keep, pa.int64())), pa.array([sets[i].view(np.int64) for i in keep], pa.list_(pa.int64()))], names=["rep", "s"])
 
     def verify(batches):
-        for batch in _sliced(batches):
+        for batch in sliced(batches):
             x, y = batch.column("x"), batch.column("y")
             xo, yo, xv, yv = x.offsets.to_numpy(), y.offsets.to_numpy(), x.values.to_numpy(), y.values.to_numpy()
             ok = np.zeros(batch.num_rows, bool)
@@ -422,38 +487,44 @@ def near_copy_groups(docs: DataFrame, width: int = 5, words: int = 4, radius: in
     """
     texts = docs.select("doc_id", F.col("text").cast("binary").alias("text"))
     common, rank = common_shingles(texts, width)
-    profiles = materialize(texts.mapInArrow(_profiles(width, words, common, rank, share), "doc_id long, key binary, size int, fp binary, prefix array<long>"), "profiles")
-    classes = materialize(profiles.groupBy("key").agg(F.min("doc_id").alias("rep")), "set-classes")
+    profiles = materialize(texts.mapInArrow(_profiles(width, words, common, rank, share), "doc_id long, key binary, size int, fp binary, sketch binary, prefix array<long>"), "profiles")
+    keys = materialize(profiles.select("doc_id", "key"), "set-keys")
+    classes = materialize(keys.groupBy("key").agg(F.min("doc_id").alias("rep")), "set-classes")
+    # documents of one set and one id are one row, the columns of equal sets are equal
     own = profiles.join(classes.select("key", F.col("rep").alias("doc_id")), ["doc_id", "key"], "left_semi").withColumnRenamed("doc_id", "rep")
-    own = materialize(own.select("rep", "size", "fp", "prefix"), "set-prefixes")
-    prints = own.groupBy("fp").agg(F.min("rep").alias("rep"))
-    links = fingerprint_candidates(materialize(prints, "fingerprint-classes"), sampled_routes(64 * words, sample, routes), radius)
+    own = materialize(own.select("rep", "size", "fp", "sketch", "prefix"), "set-prefixes")
+    discard(profiles)
+    prints = materialize(own.groupBy("fp").agg(F.min("rep").alias("rep")), "fingerprint-classes")
+    links = fingerprint_candidates(prints, sampled_routes(64 * words, sample, routes), radius)
     tokens = own.select("rep", "size", F.posexplode("prefix").alias("pos", "token"))
     found = tokens.repartition("token").sortWithinPartitions("token", "rep").mapInArrow(_prefix_pairs(share, crowd), "token long, a long, b long, pos int")
     found = materialize(found, "prefix-pairs")
     pairs = links.union(found.where("token is null").select("a", "b")).where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
     pairs = materialize(pairs, "candidates")
-    edges = jaccard_edges(pairs, classes, texts, width, share)
+    edges = jaccard_edges(materialize(possible_pairs(pairs, own, share), "possible"), classes, texts, width, share)
     parts = components(edges)
     rows = found.where("token is not null").select("token", F.col("a").alias("rep"), F.col("b").cast("int").alias("size"), "pos")
     rows = rows.join(parts.withColumnRenamed("node", "rep"), "rep", "left").select("token", "rep", "size", "pos", F.coalesce("component", "rep").alias("part"))
     rows = materialize(rows, "crowded")
     open_ = rows.groupBy("token").agg(F.min("part").alias("low"), F.max("part").alias("high")).where("low < high").select("token")
     crossing = rows.join(open_, "token", "left_semi").repartition("token").sortWithinPartitions("token", "rep").mapInArrow(_crossing_pairs(share), "a long, b long")
-    crossing = materialize(crossing.distinct().join(pairs, ["a", "b"], "left_anti"), "candidates")
+    crossing = materialize(possible_pairs(crossing.distinct().join(pairs, ["a", "b"], "left_anti"), own, share), "candidates")
     if not crossing.isEmpty():
         parts = components(edges.union(jaccard_edges(crossing, classes, texts, width, share)))
     label = classes.join(parts.withColumnRenamed("node", "rep"), "rep", "left").select("key", F.coalesce("component", "rep").alias("component_id"))
-    return profiles.select("doc_id", "key").join(label, "key").select("doc_id", "component_id")
+    return keys.join(label, "key").select("doc_id", "component_id")
 
 
 def drop_near_copies(docs: DataFrame, **options) -> DataFrame:
     """Rows of ``docs`` whose document is the smallest of its near-copy group (all columns kept).
 
     Groups are those of ``near_copy_groups``: Jaccard similarity of 0.8 or more between the sets of five-word
-    shingles. Texts without words have nothing to compare and all stay. Rows that repeat a ``doc_id`` stay or go together.
+    shingles. Texts without words have nothing to compare and all stay. Rows that repeat a ``doc_id`` stay or go
+    together. Rows with a null ``doc_id`` count after all others, those of one text as one document. An empty table
+    stays empty; other columns are not looked at.
     """
     empty = F.coalesce(F.regexp_like("text", F.lit(r"[^ \t-\r]")), F.lit(False)) == F.lit(False)
-    groups = near_copy_groups(docs.where(~empty), **options)
-    gone = materialize(groups.where("doc_id <> component_id").select("doc_id").distinct(), "near-copies")
-    return docs.join(gone, "doc_id", "left_anti")
+    node = F.coalesce("doc_id", F.lit(1 << 62) + F.shiftrightunsigned(F.xxhash64("text"), 2))
+    groups = near_copy_groups(docs.where(~empty).select(node.alias("doc_id"), "text"), **options)
+    gone = materialize(groups.where("doc_id <> component_id").select(F.col("doc_id").alias("_gone")).distinct(), "near-copies")
+    return docs.join(gone, node == F.col("_gone"), "left_anti")

@@ -17,8 +17,8 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
-CACHE_PIECES = 300_000
-BATCH_CHARS = 4_000_000
+CACHE_PIECES = 200_000  # about 40 MB a worker
+BATCH_CHARS = 2_000_000
 _MARKS = ".,;:!?&#*%$|"
 # white space by any of the regular expression dialects at work
 _SPACE = r"\t-\r \x1c-\x1f\x{85}\x{a0}\x{1680}\x{180e}\x{2000}-\x{200b}\x{2028}\x{2029}\x{202f}\x{205f}\x{3000}\x{feff}"
@@ -112,7 +112,7 @@ class Encoder:
         offsets = lists.offsets.to_numpy()
         found = lists.values.slice(offsets[0], offsets[-1] - offsets[0]).dictionary_encode()
         distinct, at = found.dictionary.to_numpy(zero_copy_only=False).tolist(), found.indices.to_numpy()
-        if self.pieces + len(distinct) > 2 * CACHE_PIECES:
+        if self.pieces + len(distinct) > CACHE_PIECES:
             self._forget()
         known = self.cache
         unknown = [w for w in distinct if w not in known]
@@ -149,6 +149,7 @@ class Encoder:
             some = texts.take(pa.array(np.arange(at, upto)))  # a copy: Arrow's kernels misread some slices
             yield (at, upto, *self._encode(some))
             at = upto
+        pa.default_memory_pool().release_unused()
 
     def ids_of(self, texts: list[str | None]) -> list[np.ndarray]:
         """The ids of each text."""

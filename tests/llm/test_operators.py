@@ -383,13 +383,14 @@ def test_op8_round_trip(spark, sf):
         first = {}
         for i, _, h in sorted(given):
             first.setdefault(h or "", i)
-        assert len(got) == len(dict.fromkeys(g[0] for g in given))
+        assert len(got) == len(dict.fromkeys(g[0] for g in given)) and archive_round_trip(df, smallest).count() == len(given)
         for i, _, h in given:
             raw = (h or "").encode()
             old = first[h or ""] if len(raw) >= smallest else i
             assert got[i] == {"page_id": i, "payload_bytes": len(raw), "payload_digest": base64.b32encode(hashlib.sha1(raw).digest()).decode(), "record_type": "response" if old == i else "revisit", "refers_to": None if old == i else old}
     records = read_records(*write_archives(df, file_bytes=2000))
     assert records.count() == 3 * 26
+    assert assemble(records).count() == 26
     one = assemble(records).where("metadata.page_id = 1003").first()
     assert one.response.kind == "revisit" and one.request.record_id and one.response.refers_to
     assert archive_round_trip(df.limit(0)).count() == 0
@@ -453,3 +454,72 @@ def test_registered():
 
     names = set(E.queries())
     assert {f"op{n}" for n in range(1, 11)} <= {n.split("_")[0] for n in names} and "pipeline" in names
+
+
+def test_op1_without_ids(spark):
+    from series_engine.llm.subspace_join import near_vectors
+
+    v = lambda *x: [float(y) for y in x]
+    given = [(None, v(1, 0, 0, 0)), (None, v(1, 0, 0, 0)), (7, v(1, 0.01, 0, 0)), (None, v(0, 1, 0, 0)), (None, None), (3, v(0, 0, 1, 0))]
+    got = near_vectors(spark.createDataFrame(given, "vec_id long, embedding array<double>")).collect()
+    assert len(got) == 6 and sorted((r.vec_id or 0, r.n_links, r.component_id or 0, r.kept) for r in got) == [(0, 0, 0, False)] * 2 + [(0, 2, 7, False)] * 2 + [(3, 0, 3, True), (7, 2, 7, True)]
+
+
+def test_op5_trees_are_built_and_pruned(spark):
+    from series_engine.llm.simhash_bktree import BkTree, pieces_of, shard_links
+
+    rng = np.random.RandomState(8)
+    base = rng.randint(0, 2**63, 3000, dtype=np.int64).astype(np.uint64)
+    near = base[:300] ^ np.array([sum(1 << int(k) for k in rng.choice(64, rng.randint(1, 5), replace=False)) for _ in range(300)], np.uint64)
+    low = np.arange(400, dtype=np.uint64)  # a crowd that shares two whole pieces
+    values = np.unique(np.concatenate([base, near, low]))
+    df = spark.createDataFrame([(bytearray(int(v).to_bytes(8, "big")), i) for i, v in enumerate(values)], "fp binary, rep long")
+    i, j = np.nonzero(np.triu(np.bitwise_count(values[:, None] ^ values[None]) <= 2, 1))
+    want = grouped(zip(i.tolist(), j.tolist()), range(len(values)))
+    for rows_ in (4096, 64):
+        edges = [(r.a, r.b) for r in shard_links(df, pieces_of(64, 2), 2, rows_).collect()]
+        assert grouped(edges, range(len(values))) == want
+    tree = BkTree(base[:, None])
+    seen = []
+    assert len(tree.children) > 5 and all((np.bitwise_count(base[c.at] ^ base[tree.at[0]]) == e).all() for e, c in tree.children)
+    inner = type(tree).within
+
+    def counted(self, queries, radius, rows=None):
+        seen.append(len(self.at) if not self.children else 1)
+        return inner(self, queries, radius, rows)
+
+    BkTree.within = counted
+    try:
+        list(tree.within(base[:1, None], 2))
+    finally:
+        BkTree.within = inner
+    assert sum(seen) < 2500  # of 3,000
+
+
+def test_op8_rows_that_share_an_id(spark):
+    from series_engine.llm.warc_transactions import archive_round_trip
+
+    given = [(1, "aaa"), (1, "bbb"), (2, "bbb"), (None, "aaa"), (None, "new"), (None, "new"), (3, "ccc"), (3, "ccc"), (2, "bbb")]
+    got = archive_round_trip(spark.createDataFrame([(i, "u", h) for i, h in given], "page_id long, url string, html string")).collect()
+    kinds = sorted((r.page_id or 0, r.payload_digest, r.record_type, r.refers_to or 0) for r in got)
+    d = lambda x: base64.b32encode(hashlib.sha1(x).digest()).decode()
+    assert kinds == sorted([(1, d(b"aaa"), "response", 0), (1, d(b"bbb"), "response", 0), (2, d(b"bbb"), "revisit", 1), (2, d(b"bbb"), "revisit", 1), (0, d(b"aaa"), "revisit", 1), (0, d(b"new"), "response", 0), (0, d(b"new"), "response", 0), (3, d(b"ccc"), "response", 0), (3, d(b"ccc"), "response", 0)])
+
+
+def test_op10_without_article_markup():
+    from series_engine.llm.html_blocks import main_text
+
+    assert main_text("<p>only ten words stand here in this one short paragraph</p>") == "only ten words stand here in this one short paragraph"
+    long = "many words of running text stand here " * 6
+    page = f'<ul><li><a href="a">Home page</a></li><li><a href="b">About</a></li></ul><h1>A short head</h1><p>{long}</p><h2>Next</h2><p>{long} <a href="x">see</a></p><p><a href="c">More</a> <a href="d">Links</a></p>'
+    assert main_text(page) == "\n".join(["A short head", long.strip(), "Next", long.strip() + " see"])
+
+
+def test_op4_declaration_decides_short_texts(spark):
+    from series_engine.llm.language_fusion import identify
+
+    en, fr = "the house and the garden of the town are with them there", "la maison et le jardin de la ville sont avec eux pour les"
+    given = [(i, f"{en} {i}", "en", "a.example.com") for i in range(60)] + [(100 + i, f"{fr} {i}", "fr", "b.example.com") for i in range(60)]
+    given += [(900, '<html lang="fr"> zq', None, "new.example.com"), (901, '<html lang="en"> zq', None, "new.example.com"), (902, "zq", None, "x.example.fr"), (903, "zq", None, "y.example.uk"), (904, "zzq xqx " * 40, None, "x.example.fr")]
+    got = {r.doc_id: r.language for r in identify(spark.createDataFrame(given, "doc_id long, text string, lang string, source string")).collect()}
+    assert [got[k] for k in (900, 901, 902, 903, 904)] == ["fr", "en", "fr", "en", "und"]
