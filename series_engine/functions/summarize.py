@@ -93,8 +93,11 @@ def paa_batch(z: np.ndarray, w: int) -> np.ndarray:
 
 
 def matrix(column, n: int) -> np.ndarray:
-    """Array column of a batch as a matrix of doubles."""
-    flat = column.flatten() if isinstance(column, (pa.ListArray, pa.LargeListArray)) else column.combine_chunks().flatten()
+    """Array column of a batch as a matrix of doubles; series that are null, hold nulls or have another length are refused."""
+    column = column.combine_chunks() if isinstance(column, pa.ChunkedArray) else column
+    flat = column.flatten()
+    if column.null_count or flat.null_count or (np.diff(column.offsets.to_numpy()) != n).any():
+        raise ValueError(f"a series is null, holds a null or has not {n} points; see clean()")
     return flat.to_numpy(zero_copy_only=False).astype(np.float64).reshape(-1, n)
 
 
@@ -109,6 +112,8 @@ def summaries(series: DataFrame, n: int, w: int, cardinality: int = 256, encoder
             if not batch.num_rows:
                 continue
             x = matrix(batch.column("values"), n)
+            if not np.isfinite(x).all():
+                raise ValueError("a point is not finite; see clean()")
             z = z_batch(x) if normalise else x
             s = np.searchsorted(edges, paa_batch(z, w), side="right").astype(np.uint8)
             root = np.zeros(len(s), np.int64)

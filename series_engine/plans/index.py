@@ -16,8 +16,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.summarize import summaries
+from ..sources.collections import clean
 from ..sources.scratch import materialize
 
+ROW_GROUP = 4 << 20  # bytes
 _SPLIT = "kind string, root_word long, node string, prefix binary, bits binary, split_segment int, series long, word binary"
 
 
@@ -145,8 +147,13 @@ def numbered(df: DataFrame, order: list[str], name: str) -> DataFrame:
     return base.withColumn("_part", part).join(F.broadcast(starts), "_part").withColumn(name, F.col("_start") + F.col("_id").bitwiseAND((1 << 33) - 1)).drop("_id", "_part", "_start")
 
 
-def build_index(series: DataFrame, n: int, w: int = 16, cardinality: int = 256, leaf_capacity: int = 100, n_chunks: int = 32, encoder: str = "table", normalise: bool = True, local_words: int = 200_000) -> SeriesIndex:
-    """``series(series_id, values)`` of length ``n`` -> index. Leaves over capacity hold one word only."""
+def build_index(series: DataFrame, n: int, w: int = 16, cardinality: int = 256, leaf_capacity: int = 100, n_chunks: int = 32, encoder: str = "table", normalise: bool = True, local_words: int = 200_000, on_bad: str = "fail") -> SeriesIndex:
+    """``series(series_id, values)`` of length ``n`` -> index. Leaves over capacity hold one word only.
+
+    Series that are null, of another length or not finite make the build fail, or are left out (``on_bad="drop"``).
+    """
+    if on_bad == "drop":
+        series = clean(series, n)
     full = cardinality.bit_length() - 1
     s = materialize(summaries(series, n, w, cardinality, encoder, normalise), "summaries")
     count = s.count()
@@ -162,7 +169,8 @@ def build_index(series: DataFrame, n: int, w: int = 16, cardinality: int = 256,
     storage = numbered(s.select("series_id"), ["series_id"], "pos_storage")
     chunk = F.least(F.lit(n_chunks - 1), F.floor(F.col("pos_leaf") * n_chunks / max(1, count))).cast("int")
     laid = laid.withColumn("chunk_id", chunk)
-    raw = materialize(laid.select("series_id", "z", "leaf", "pos_leaf", "chunk_id"), "raw", "chunk_id")
+    # positions ascend in each file, in small row groups: a scan by runs of positions reads only where they are
+    raw = materialize(laid.select("series_id", "z", "leaf", "pos_leaf", "chunk_id").sortWithinPartitions("chunk_id", "pos_leaf"), "raw", "chunk_id", {"parquet.block.size": ROW_GROUP})
     summary = materialize(laid.select("series_id", "word", "root_word", "leaf", "pos_leaf", "chunk_id").join(storage, "series_id").select("series_id", "word", "root_word", "leaf", "pos_leaf", "pos_storage", "chunk_id").repartitionByRange("pos_leaf").sortWithinPartitions("pos_leaf"), "summary", "chunk_id")
     spans = summary.groupBy("leaf").agg(F.min("pos_leaf").alias("pos_lo"), (F.max("pos_leaf") + 1).alias("pos_hi"), F.min("chunk_id").alias("chunk_lo"), F.max("chunk_id").alias("chunk_hi"))
     nodes = split.where("kind <> 'word'").drop("word")
@@ -187,7 +195,7 @@ def load_index(spark: SparkSession, path: str) -> SeriesIndex:
 
 
 def append_index(index: SeriesIndex, series: DataFrame) -> SeriesIndex:
-    """The index with more series; words and leaves of the old ones are taken over as values, not recomputed from points."""
+    """The index with more series, built anew over the normalised points of the old ones and the new ones."""
     m = index.meta
     old = index.raw.select("series_id", F.col("z").alias("values"))
     new = summaries(series, m.n, m.w, m.cardinality, m.encoder, m.normalise).select("series_id", F.col("z").alias("values"))

@@ -88,6 +88,61 @@ def timed(run, repeats: int = 3) -> dict[str, float]:
     return {"mean": mean, "spread": (max(took) - min(took)) / mean if mean else 0.0}
 
 
+def bound_seconds(index: SeriesIndex, queries: DataFrame, repeats: int = 3) -> DataFrame:
+    """``mode, seconds``: bounds of all series by borders looked up in the table, and by borders computed from the cubic."""
+    import pyarrow as pa
+
+    from ..functions.breakpoints import breakpoints, fit_cubic
+
+    m = index.meta
+    q = next(Queries.blocks(queries, m.n, m.w, m.normalise))
+    edges = np.concatenate([[-np.inf], breakpoints(m.cardinality), [np.inf]])
+    a, b = fit_cubic(m.cardinality)
+    half, top = (m.cardinality - 2) / 2, m.cardinality - 1
+
+    def cubic(s: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        x = s - 1 - half
+        low, high = (a * x * x + b) * x, (a * (x + 1) * (x + 1) + b) * (x + 1)
+        return np.where(s == 0, -np.inf, low), np.where(s == top, np.inf, high)
+
+    def kernel(borders):
+        def run(batches):
+            total = 0.0
+            for batch in batches:
+                s = np.frombuffer(b"".join(batch.column("word").to_pylist()), np.uint8).reshape(-1, m.w).astype(np.int64)
+                for mean in q.paa:
+                    low, high = borders(s)
+                    gap = np.maximum(0, np.maximum(low - mean, mean - high))
+                    total += float((gap * gap).sum())
+            yield pa.record_batch([pa.array([total])], names=["total"])
+
+        return run
+
+    rows = []
+    for name, borders in (("table", lambda s: (edges[s], edges[s + 1])), ("cubic", cubic)):
+        rows.append((name, timed(lambda f=borders: index.summary.select("word").mapInArrow(kernel(f), "total double"), repeats)["mean"]))
+    return index.spark.createDataFrame(rows, "mode string, seconds double")
+
+
+def rows_scanned(df: DataFrame) -> int:
+    """Rows that the Parquet scans of ``df`` give to its plan, after skipping; runs it."""
+    plan = df._jdf.queryExecution().executedPlan()
+    df._jdf.queryExecution().toRdd().count()
+    todo, total = [plan], 0
+    while todo:
+        p = todo.pop()
+        if p.nodeName().startswith("AdaptiveSparkPlan"):
+            todo.append(p.executedPlan())
+            continue
+        if p.nodeName().startswith("Scan parquet"):
+            total += p.metrics().apply("numOutputRows").value()
+        if "QueryStage" in p.nodeName():
+            todo.append(p.plan())
+        children = p.children()
+        todo += [children.apply(i) for i in range(children.size())]
+    return total
+
+
 def transfer_seconds(size: float, bytes_per_second: float = 10e9) -> float:
     """Time to ship so many bytes, at a bus of 10 GB/s unless told otherwise."""
     return size / bytes_per_second

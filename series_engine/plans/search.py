@@ -1,38 +1,45 @@
 """Exact k-nearest-neighbour search: the tree-and-queue, map and hybrid methods as one staged plan.
 
 A block of queries is held as arrays in the tasks. Stages: seed (real distances in the leaf of least bound),
-active leaves and chunks at the seed, lower bounds of series, real distances of survivors in waves of leaves in
-bound order, each wave with the best distances of the one before. Methods differ in which rows get a lower
-bound and when:
+active leaves dealt to queues and active chunks at the seed, lower bounds of series, real distances of survivors in
+waves of queue pops, each wave with the best distances of the one before. Points are read only where survivors
+stand: their chunks, and there the runs of positions that hold them. Methods differ in which rows get a lower bound
+and when:
 
 ``treequeue``      only series of the wave's leaves
 ``floatmap``       all series in storage order, written out before the queues start
 ``sorted_map``     all series in leaf order, written out before
 ``sorted_pruned``  series of chunks that an active root overlaps, written out before
-``hybrid``         the same chunks, but only survivors come back, while the first wave bounds its own leaves
+``hybrid``         the same chunks, group after group, while the waves run: a leaf that ends below the progress mark
+                   takes its bounds from there, any other computes its own
 """
 
 from __future__ import annotations
 
+import time
 from concurrent.futures import ThreadPoolExecutor
+from contextlib import contextmanager
 from dataclasses import dataclass, field
 from functools import reduce, wraps
 
 import numpy as np
 import pyarrow as pa
 from pyspark import inheritable_thread_target
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.distance import SLACK, gap_table, node_bounds, node_edges, real_distances, word_bounds
+from ..functions.distance import SLACK, gap_table, node_bounds, node_edges, real_distances, word_bounds, word_bounds_stopping
 from ..functions.summarize import matrix, paa_batch, z_batch
 from ..sources.scratch import materialize
 from .index import SeriesIndex
+from .queues import descend, fill_queues, leaf_bounds, limit_of, next_pops, slackened, stopping_pops
 
 METHODS = ("treequeue", "floatmap", "sorted_map", "sorted_pruned", "hybrid")
 RESULT = "query_id long, rnk int, series_id long, distance double"
 _NO_ROWS = "qi int, series_id long, d2 double"
 BLOCK = 4096  # queries that the tasks hold at a time
+RUNS = 128  # runs of positions in one filter
+PAGES = 4096  # numbers that tell the driver where survivors stand
 
 
 @dataclass
@@ -110,10 +117,18 @@ def _rank(x: tuple[float, int]) -> tuple[float, int]:
 class Run:
     result: DataFrame
     counters: dict[str, np.ndarray] = field(default_factory=dict)
+    phases: dict[str, float] = field(default_factory=dict)
+    trail: list[dict] = field(default_factory=list)
 
     def counter_rows(self, method: str, ids: np.ndarray) -> list[tuple[str, int, str, int]]:
         return [(method, int(q), c, int(v)) for c, values in self.counters.items() for q, v in zip(ids, values)]
 
+    @contextmanager
+    def phase(self, name: str):
+        at = time.perf_counter()
+        yield
+        self.phases[name] = self.phases.get(name, 0.0) + time.perf_counter() - at
+
 
 def in_blocks(f):
     """Runs ``f(index, queries, ...)`` on one block of queries after the other and puts the results together."""
@@ -127,7 +142,8 @@ def in_blocks(f):
         if not isinstance(parts[0], Run):
             return reduce(DataFrame.union, parts)
         counters = {c: np.concatenate([p.counters[c] for p in parts]) for c in parts[0].counters}
-        return Run(reduce(DataFrame.union, [p.result for p in parts]), counters)
+        phases = {c: sum(p.phases.get(c, 0.0) for p in parts) for c in parts[0].phases}
+        return Run(reduce(DataFrame.union, [p.result for p in parts]), counters, phases, [x for p in parts for x in p.trail])
 
     return run
 
@@ -179,30 +195,42 @@ def measure(raw: DataFrame, zq: np.ndarray, k: int, limits: np.ndarray) -> DataF
     return raw.select("series_id", "z", "asks").mapInArrow(kernel, _NO_ROWS)
 
 
-def leaf_bounds(index: SeriesIndex, q: Queries, limits: np.ndarray, mode: str = "table", least: int | None = None) -> DataFrame:
-    """``(qi, leaf, lbd2, series, chunk_lo, chunk_hi)`` of leaves within the limits.
+def merged_runs(spans: list[tuple[int, int]], most: int = RUNS) -> list[tuple[int, int]]:
+    """Spans ``[lo, hi)`` put together where they touch, then across the smallest gaps until ``most`` are left."""
+    runs: list[list[int]] = []
+    for lo, hi in sorted(spans):
+        if runs and lo <= runs[-1][1]:
+            runs[-1][1] = max(runs[-1][1], hi)
+        else:
+            runs.append([lo, hi])
+    if len(runs) > most:
+        gaps = np.array([b[0] - a[1] for a, b in zip(runs, runs[1:])])
+        cut = np.sort(np.argsort(gaps, kind="stable")[len(gaps) - most + 1 :])
+        edges = [0, *(cut + 1).tolist(), len(runs)]
+        runs = [[runs[a][0], runs[b - 1][1]] for a, b in zip(edges, edges[1:])]
+    return [(lo, hi) for lo, hi in runs]
+
 
-    ``least``: instead the leaves of least bound of each batch that together hold at least so many series.
-    """
+def places(index: SeriesIndex, spans: list[tuple[int, int]]) -> Column:
+    """Filter of chunks and positions that reaches the Parquet scan: partitions, row groups, pages."""
     m = index.meta
+    runs = merged_runs(spans)
+    if not runs:
+        return F.lit(False)
+    chunk = lambda pos: min(m.n_chunks - 1, pos * m.n_chunks // max(1, m.count))
+    chunks = sorted({c for lo, hi in runs for c in range(chunk(lo), chunk(hi - 1) + 1)})
+    within = [(F.col("pos_leaf") >= lo) & (F.col("pos_leaf") < hi) for lo, hi in runs]
+    while len(within) > 1:  # a balanced tree of alternatives
+        within = [reduce(Column.__or__, within[i : i + 2]) for i in range(0, len(within), 2)]
+    return F.col("chunk_id").isin(chunks) & within[0]
 
-    def kernel(batches):
-        for batch in batches:
-            if not batch.num_rows:
-                continue
-            prefix, bits = (np.frombuffer(b"".join(batch.column(c).to_pylist()), np.uint8).reshape(-1, m.w).astype(int) for c in ("prefix", "bits"))
-            bound = node_bounds(q.paa, *node_edges(prefix, bits, mode, m.cardinality), m.n)
-            if least is None:
-                i, j = np.nonzero(bound <= (limits * (1 + SLACK) + SLACK)[:, None])
-            else:
-                order = np.argsort(bound, axis=1, kind="stable")
-                held = np.cumsum(batch.column("series").to_numpy()[order], axis=1)
-                i, j = np.nonzero(np.hstack([np.zeros((len(q), 1)), held[:, :-1]]) < least)
-                j = order[i, j]
-            take = pa.array(j)
-            yield pa.record_batch([pa.array(i.astype(np.int32)), batch.column("leaf").take(take), pa.array(bound[i, j]), *(batch.column(c).take(take) for c in ("series", "chunk_lo", "chunk_hi"))], names=["qi", "leaf", "lbd2", "series", "chunk_lo", "chunk_hi"])
 
-    return index.leaves.mapInArrow(kernel, "qi int, leaf string, lbd2 double, series long, chunk_lo int, chunk_hi int")
+def read_points(index: SeriesIndex, wanted: DataFrame) -> DataFrame:
+    """``wanted(pos_leaf, qi)``, written before -> ``series_id, z, asks`` of those positions. The driver gets at most ``PAGES`` page numbers."""
+    rows = max(64, -(-index.meta.count // PAGES))
+    pages = [r[0] for r in wanted.select(F.expr(f"pos_leaf div {rows}")).distinct().collect()]
+    raw = index.raw.where(places(index, [(p * rows, (p + 1) * rows) for p in pages])).select("series_id", "pos_leaf", "z")
+    return raw.join(_asking(wanted, "pos_leaf"), "pos_leaf").select("series_id", "z", "asks")
 
 
 def _asking(pairs: DataFrame, key: str) -> DataFrame:
@@ -215,24 +243,22 @@ def seed(index: SeriesIndex, q: Queries, k: int, mode: str = "table", probe: int
     near = leaf_bounds(index, q, np.full(len(q), np.inf), mode, least=need)
     w = Window.partitionBy("qi").orderBy("lbd2", "leaf")
     near = near.withColumn("held", F.sum("series").over(w) - F.col("series")).withColumn("at", F.row_number().over(w)).where((F.col("held") < need) | (F.col("at") <= probe))
-    rows = near.select("qi", "leaf", "series", "chunk_lo", "chunk_hi").collect()  # a few leaves per query
+    rows = near.select("qi", "leaf", "series", "pos_lo", "pos_hi").collect()  # a few leaves per query
     best = Best.empty(len(q), k)
     counters = {"rd_seed": np.zeros(len(q), int)}
     if not rows:
         return best, counters
-    chunks = sorted({c for r in rows for c in range(r["chunk_lo"], r["chunk_hi"] + 1)})
     by_leaf = index.spark.createDataFrame([(r["leaf"], r["qi"]) for r in rows], "leaf string, qi int")
-    raw = index.raw.where(F.col("chunk_id").isin(chunks)).join(F.broadcast(_asking(by_leaf, "leaf")), "leaf")
+    raw = index.raw.where(places(index, [(r["pos_lo"], r["pos_hi"]) for r in rows])).join(F.broadcast(_asking(by_leaf, "leaf")), "leaf")
     best.merge(top_k(measure(raw, q.z, k, np.full(len(q), np.inf)), k).collect())
     for r in rows:
         counters["rd_seed"][r["qi"]] += r["series"]
     return best, counters
 
 
-def active_chunks(index: SeriesIndex, q: Queries, limits: np.ndarray, mode: str = "table") -> tuple[DataFrame, np.ndarray]:
-    """``(qi, chunk_id)`` that an active root overlaps, and the number of roots examined per query."""
+def active_roots(index: SeriesIndex, q: Queries, limits: np.ndarray, mode: str = "table") -> DataFrame:
+    """``qi, root_word, series, chunk_lo, chunk_hi`` of roots within the limits."""
     m = index.meta
-    full = m.cardinality.bit_length() - 1
 
     def kernel(batches):
         for batch in batches:
@@ -241,159 +267,224 @@ def active_chunks(index: SeriesIndex, q: Queries, limits: np.ndarray, mode: str
             root = batch.column("root_word").to_numpy()
             prefix = np.stack([(root >> (m.w - 1 - s)) & 1 for s in range(m.w)], axis=1)
             bound = node_bounds(q.paa, *node_edges(prefix, np.ones_like(prefix), mode, m.cardinality), m.n)
-            i, j = np.nonzero(bound <= (limits * (1 + SLACK) + SLACK)[:, None])
+            i, j = np.nonzero(bound <= slackened(limits)[:, None])
             yield pa.record_batch([pa.array(i.astype(np.int32)), *(batch.column(c).take(pa.array(j)) for c in ("root_word", "series", "chunk_lo", "chunk_hi"))], names=["qi", "root_word", "series", "chunk_lo", "chunk_hi"])
 
-    assert full >= 1
-    roots = index.roots.mapInArrow(kernel, "qi int, root_word long, series long, chunk_lo int, chunk_hi int")
-    return roots, roots.select("qi", F.explode(F.sequence("chunk_lo", "chunk_hi")).alias("chunk_id")).distinct()
+    return index.roots.mapInArrow(kernel, "qi int, root_word long, series long, chunk_lo int, chunk_hi int")
+
+
+def active_chunks(index: SeriesIndex, q: Queries, limits: np.ndarray, mode: str = "table") -> DataFrame:
+    """``qi, chunk_id`` that an active root overlaps."""
+    return active_roots(index, q, limits, mode).select("qi", F.explode(F.sequence("chunk_lo", "chunk_hi")).alias("chunk_id")).distinct()
+
+
+_TYPES = {"series_id": "long", "leaf": "string", "pos_storage": "long", "pos_leaf": "long"}
+
 
+def _bounds_map(rows: DataFrame, q: Queries, m, limits: np.ndarray, mode: str, key: list[str], survivors: bool, early: bool = False) -> DataFrame:
+    """Lower bounds of ``rows(word, *key)`` for the queries in ``asks``, or for all without such a column: an array
+    over all queries (32 bits, rounded down, NaN where not asked), or one row per survivor.
 
-def _bounds_map(rows: DataFrame, q: Queries, m, limits: np.ndarray, mode: str, key: list[str], survivors: bool) -> DataFrame:
-    """Lower bounds of ``rows(series_id, word, asks, *key)``: as an array over all queries (NaN where not asked), or
-    one row per survivor."""
+    ``early``: a bound stops adding segments when it passes its limit; that decides survivors, so only those come back.
+    """
     tables = gap_table(q.paa, m.n, mode, m.cardinality)
-    names = ["series_id", *key]
-    types = {"series_id": "long", "leaf": "string", "pos_storage": "long", "pos_leaf": "long"}
+    asked = "asks" in rows.columns
 
     def kernel(batches):
         for batch in batches:
             if not batch.num_rows:
                 continue
             words = np.frombuffer(b"".join(batch.column("word").to_pylist()), np.uint8).reshape(-1, m.w)
-            keep = [batch.column(c) for c in names]
-            asks = batch.column("asks")
-            row = np.repeat(np.arange(len(words)), np.diff(asks.offsets.to_numpy()))
-            qs = asks.flatten().to_numpy()
+            keep = [batch.column(c) for c in key]
+            if asked:
+                asks = batch.column("asks")
+                row = np.repeat(np.arange(len(words)), np.diff(asks.offsets.to_numpy()))
+                qs = asks.flatten().to_numpy()
+                of = {k: row[qs == k] for k in np.unique(qs).tolist()}
+            else:
+                of = dict.fromkeys(range(len(q)), np.arange(len(words)))
             if survivors:
                 i, at, bound = [np.zeros(0, np.int32)], [np.zeros(0, int)], [np.zeros(0)]
-                for k in np.unique(qs).tolist():
-                    rows_ = row[qs == k]
-                    b = word_bounds(tables[k], words[rows_])
-                    ok = b <= limits[k] * (1 + SLACK) + SLACK
+                for k, rows_ in of.items():
+                    if early:
+                        b, stopped, _ = word_bounds_stopping(tables[k], words[rows_], slackened(limits)[k])
+                        ok = ~stopped
+                    else:
+                        b = word_bounds(tables[k], words[rows_])
+                        ok = b <= slackened(limits)[k]
                     i.append(np.full(ok.sum(), k, np.int32))
                     at.append(rows_[ok])
                     bound.append(b[ok])
                 take = pa.array(np.concatenate(at))
-                yield pa.record_batch([pa.array(np.concatenate(i)), pa.array(np.concatenate(bound)), *(c.take(take) for c in keep)], names=["qi", "lbd2", *names])
+                yield pa.record_batch([pa.array(np.concatenate(i)), pa.array(np.concatenate(bound)), *(c.take(take) for c in keep)], names=["qi", "lbd2", *key])
             else:
-                out = np.full((len(words), len(q)), np.nan)
-                for k in np.unique(qs).tolist():
-                    rows_ = row[qs == k]
-                    out[rows_, k] = word_bounds(tables[k], words[rows_])
+                out = np.full((len(words), len(q)), np.nan, np.float32)
+                for k, rows_ in of.items():
+                    b = word_bounds(tables[k], words[rows_])
+                    short = b.astype(np.float32)
+                    out[rows_, k] = np.where(short > b, np.nextafter(short, np.float32(-np.inf)), short)
                 offsets = pa.array(np.arange(len(out) + 1, dtype=np.int32) * len(q))
-                yield pa.record_batch([pa.ListArray.from_arrays(offsets, pa.array(out.ravel())), *keep], names=["lbds", *names])
+                yield pa.record_batch([pa.ListArray.from_arrays(offsets, pa.array(out.ravel())), *keep], names=["lbds", *key])
 
-    tail = ", ".join(f"{c} {types[c]}" for c in names)
-    return rows.select("series_id", "word", "asks", *key).mapInArrow(kernel, f"qi int, lbd2 double, {tail}" if survivors else f"lbds array<double>, {tail}")
+    tail = ", ".join(f"{c} {_TYPES[c]}" for c in key)
+    return rows.select("word", *(["asks"] if asked else []), *key).mapInArrow(kernel, f"qi int, lbd2 double, {tail}" if survivors else f"lbds array<float>, {tail}")
 
 
 def _lookup(bounds: DataFrame, asking: DataFrame, limits: np.ndarray) -> DataFrame:
     """Survivors of the wave's leaves by the written map."""
-    lim = F.array(*[F.lit(float(x * (1 + SLACK) + SLACK)) for x in limits])
-    rows = bounds.join(asking, "leaf").select("series_id", F.explode("asks").alias("qi"), "lbds")
-    return rows.where(F.get("lbds", "qi") <= F.get(lim, "qi")).select("qi", "series_id")
+    rows = bounds.join(asking, "leaf").select("pos_leaf", F.explode("asks").alias("qi"), "lbds")
+    return rows.where(F.get("lbds", "qi") <= limit_of(limits)).select("qi", "pos_leaf")
+
+
+def _own_bounds(index: SeriesIndex, wave: DataFrame, q: Queries, limits: np.ndarray, mode: str, early: bool) -> DataFrame:
+    """Survivors of the wave's leaves by bounds computed now, from the chunks that hold these leaves."""
+    chunks = [r[0] for r in wave.select(F.explode(F.sequence("chunk_lo", "chunk_hi"))).distinct().collect()]  # at most n_chunks
+    rows = index.summary.where(F.col("chunk_id").isin(chunks)).join(_asking(wave, "leaf"), "leaf")
+    return _bounds_map(rows, q, index.meta, limits, mode, ["leaf", "pos_leaf"], True, early).select("qi", "pos_leaf")
 
 
-def _ranked(leaves: DataFrame) -> DataFrame:
-    return leaves.withColumn("at", F.row_number().over(Window.partitionBy("qi").orderBy("lbd2", "leaf")))
+class ChunkBounds:
+    """Survivors of the active chunks, one job per group of chunks in the order of their positions."""
+
+    def __init__(self, index: SeriesIndex, q: Queries, asking: DataFrame, chunks: list[int], limits: np.ndarray, mode: str, requests: int, early: bool) -> None:
+        self.index, self.q, self.asking, self.limits, self.mode, self.early = index, q, asking, limits, mode, early
+        self.groups = [g.tolist() for g in np.array_split(np.array(sorted(chunks), int), max(1, min(requests, len(chunks)))) if len(g)]
+        self.parts: list[DataFrame] = []
+        self.ready = (0 if self.groups else index.meta.count, 0)  # position below which all bounds are there, and parts that hold them
+
+    def step(self) -> bool:
+        """One more group; False when there is none left."""
+        done, m = len(self.parts), self.index.meta
+        if done == len(self.groups):
+            return False
+        rows = self.index.summary.where(F.col("chunk_id").isin(self.groups[done])).join(F.broadcast(self.asking), "chunk_id")  # at most n_chunks rows
+        self.parts.append(materialize(_bounds_map(rows, self.q, m, self.limits, self.mode, ["leaf", "pos_leaf"], True, self.early), "chunk-survivors"))
+        upto = -(-self.groups[done + 1][0] * m.count // m.n_chunks) if done + 1 < len(self.groups) else m.count
+        self.ready = (upto, done + 1)
+        return True
+
+    def all(self) -> None:
+        while self.step():
+            pass
+
+    def survivors(self, parts: int, wave: DataFrame, limits: np.ndarray) -> DataFrame | None:
+        if not parts:
+            return None
+        rows = reduce(DataFrame.unionByName, self.parts[:parts])
+        return rows.where(F.col("lbd2") <= limit_of(limits)).join(wave.select("qi", "leaf"), ["qi", "leaf"], "left_semi").select("qi", "pos_leaf")
 
 
 @in_blocks
-def search(index: SeriesIndex, queries: DataFrame, k: int = 1, method: str = "hybrid", n_queues: int = 20, mode: str = "table", growth: int | None = None, single_pass: bool = False, probe: int = 1, overlap: bool = True, stats: bool = False) -> Run:
-    """Exact (for admissible ``mode``) k nearest neighbours and cost counters per query.
+def search(index: SeriesIndex, queries: DataFrame, k: int = 1, method: str = "hybrid", n_queues: int = 20, mode: str = "table", growth: int | None = None, single_pass: bool = False, probe: int = 1, overlap: bool = True, stats: bool = False, requests: int = 4, descent: bool = False, early: bool = False) -> Run:
+    """Exact (for admissible ``mode``) k nearest neighbours, cost counters per query and seconds per phase.
 
-    ``n_queues`` heads are popped in the first wave; later waves are ``growth`` times longer, or all that is left.
-    Ties go to the smaller id. Counters cost jobs of their own and are filled only with ``stats``.
+    Each of ``n_queues`` queues gives up its head in the first wave; later waves are ``growth`` times longer, or all
+    that is left. ``requests``: jobs that the bounds of ``hybrid`` are asked in; with ``overlap`` they run beside the waves,
+    without it one before each wave, so that progress is the same in every run. ``descent``: leaves are found from
+    the roots down. Ties go to the smaller id. Counters cost jobs of their own and are filled only with ``stats``.
     """
     if method not in METHODS:
         raise ValueError(f"unknown method {method}")
     m = index.meta
     q = Queries.of(queries, m.n, m.w, m.normalise)
     spark = index.spark
+    run = Run(spark.createDataFrame([], RESULT))
     if not len(q) or not m.count:
-        return Run(spark.createDataFrame([], RESULT))
-    best, counters = seed(index, q, k, mode, probe)
+        return run
+    with run.phase("seed"):
+        best, counters = seed(index, q, k, mode, probe)
     limits = best.limits()
     zero = lambda: np.zeros(len(q), int)
-    leaves = materialize(_ranked(leaf_bounds(index, q, limits, mode)), "active-leaves")
-    everyone = F.array(*[F.lit(i) for i in range(len(q))])
-    summary, bounds, future = index.summary, None, None
-    counters |= {"leaves_inserted": zero(), "leaves_popped": zero(), "lbd": zero(), "rd": counters["rd_seed"].copy(), "survivors": zero()}
+    counters |= {c: zero() for c in ("leaves_inserted", "leaves_popped", "lbd", "survivors")} | {"rd": counters["rd_seed"].copy()}
 
     def count(df: DataFrame, name: str, value: str = "count(*)") -> None:
         if not stats:
             return
         for r in df.groupBy("qi").agg(F.expr(value).alias("v")).collect():
-            counters[name][r["qi"]] += r["v"] or 0
-
-    count(leaves, "leaves_inserted")
-    chunked = None
-    if method in ("sorted_pruned", "hybrid"):
-        _, chunks = active_chunks(index, q, limits, mode)
-        asking = _asking(chunks, "chunk_id")
-        wanted = [r["chunk_id"] for r in asking.select("chunk_id").collect()]  # at most n_chunks numbers
-        chunked = summary.where(F.col("chunk_id").isin(wanted)).join(F.broadcast(asking), "chunk_id")
-        count(chunks.join(summary.groupBy("chunk_id").count().withColumnRenamed("count", "series"), "chunk_id"), "lbd", "sum(series)")
-        counters["active_chunks"] = zero()
-        count(chunks, "active_chunks")
-    elif method in ("floatmap", "sorted_map"):
-        counters["lbd"] += m.count
-    if method == "floatmap":
-        # the map knows storage positions only; leaves find theirs through a shuffle
-        full_map = materialize(_bounds_map(summary.withColumn("asks", everyone), q, m, limits, mode, ["pos_storage"], False).drop("series_id"), "map")
-        bounds = summary.select("series_id", "leaf", "pos_storage").join(full_map, "pos_storage")
-    elif method == "sorted_map":
-        bounds = materialize(_bounds_map(summary.withColumn("asks", everyone), q, m, limits, mode, ["leaf"], False), "map")
-    elif method == "sorted_pruned":
-        bounds = materialize(_bounds_map(chunked, q, m, limits, mode, ["leaf"], False), "map")
+            counters.setdefault(name, zero())[r["qi"]] += r["v"] or 0
+
+    summary, bounds, producer, future = index.summary, None, None, None
     pool = ThreadPoolExecutor(1)
-    if method == "hybrid":
-        produce = lambda: materialize(_bounds_map(chunked, q, m, limits, mode, ["leaf"], True), "chunk-survivors")
-        future = pool.submit(inheritable_thread_target(spark)(produce)) if overlap and not single_pass else None
-        bounds = None if future else produce()
-    done, size, waves = 0, n_queues, 0
-    while True:
-        limits = best.limits()
-        lim = F.array(*[F.lit(float(x * (1 + SLACK) + SLACK)) for x in limits])
-        left = leaves.where((F.col("at") > done) & (F.col("lbd2") <= F.get(lim, "qi")))
-        if single_pass or waves > 0 and growth is None:
-            wave = left
+    with run.phase("prepare"):
+        if method in ("sorted_pruned", "hybrid"):
+            chunks = active_chunks(index, q, limits, mode)
+            asking = materialize(_asking(chunks, "chunk_id"), "active-chunks")
+            wanted = [r["chunk_id"] for r in asking.select("chunk_id").collect()]  # at most n_chunks numbers
+            held = summary.groupBy("chunk_id").count().withColumnRenamed("count", "series")
+            count(chunks.join(held, "chunk_id"), "lbd", "sum(series)")
+            count(chunks, "active_chunks")
+            if method == "hybrid":
+                producer = ChunkBounds(index, q, asking, wanted, limits, mode, requests, early)
+                future = pool.submit(inheritable_thread_target(spark)(producer.all)) if overlap and not single_pass else None
+        elif method in ("floatmap", "sorted_map"):
+            counters["lbd"] += m.count
+    with run.phase("fill"):
+        if descent:
+            found, nodes = descend(index, q, limits, mode)
+            count(nodes, "node_bounds", "sum(nodes)")
         else:
-            wave = left.where(F.col("at") <= done + size)
-        asking = _asking(wave, "leaf")
-        if method == "treequeue" or method == "hybrid" and future and waves == 0:
-            found = _bounds_map(summary.join(asking, "leaf"), q, m, limits, mode, ["leaf"], True).select("qi", "series_id")
+            found = leaf_bounds(index, q, limits, mode)
+        leaves = materialize(fill_queues(found, n_queues), "queues")
+        count(leaves, "leaves_inserted")
+    with run.phase("bounds"):
+        if method == "floatmap":
+            # the map knows storage positions only; leaves find theirs through a shuffle
+            full_map = materialize(_bounds_map(summary, q, m, limits, mode, ["pos_storage"], False), "map")
+            bounds = summary.select("leaf", "pos_storage", "pos_leaf").join(full_map, "pos_storage")
+        elif method == "sorted_map":
+            bounds = materialize(_bounds_map(summary, q, m, limits, mode, ["leaf", "pos_leaf"], False), "map")
+        elif method == "sorted_pruned":
+            rows = summary.where(F.col("chunk_id").isin(wanted)).join(F.broadcast(asking), "chunk_id")
+            bounds = materialize(_bounds_map(rows, q, m, limits, mode, ["leaf", "pos_leaf"], False), "map")
+        elif method == "hybrid" and single_pass:
+            producer.all()
+    done, turns, waves = 0, 1, 0
+    while True:
+        with run.phase("drain"):
+            limits = best.limits()
+            last = single_pass or waves > 0 and growth is None
+            wave = next_pops(leaves, limits, done, None if last else turns)
             if method == "treequeue":
+                survivors = _own_bounds(index, wave, q, limits, mode, early)
                 count(wave, "lbd", "sum(series)")
+            elif method == "hybrid":
+                if future is None:
+                    producer.step()
+                progress, parts = producer.ready
+                late = wave.where(F.col("pos_hi") > progress)
+                survivors = producer.survivors(parts, wave.where(F.col("pos_hi") <= progress), limits)
+                if progress < m.count:
+                    own = _own_bounds(index, late, q, limits, mode, early)
+                    survivors = own if survivors is None else survivors.unionByName(own)
+                    count(late, "lbd_inline", "sum(series)")
+                count(wave.where(F.col("pos_hi") <= progress), "leaves_by_map")
+                count(late, "leaves_by_own")
+                run.trail.append({"wave": waves + 1, "progress": progress, "parts": parts})
             else:
-                counters["lbd_inline"] = zero()
-                count(wave, "lbd_inline", "sum(series)")
-        elif method == "hybrid":
-            if future:
-                bounds, future = future.result(), None
-            found = bounds.where(F.col("lbd2") <= F.get(lim, "qi")).join(wave.select("qi", "leaf"), ["qi", "leaf"], "left_semi").select("qi", "series_id")
-        else:
-            found = _lookup(bounds, asking, limits)
-        found = materialize(found, "survivors") if stats else found
-        count(wave, "leaves_popped")
-        count(found, "survivors")
-        raw = index.raw.select("series_id", "z").join(_asking(found, "series_id"), "series_id")
-        best.merge(top_k(measure(raw, q.z, k, limits), k).collect())
+                survivors = _lookup(bounds, _asking(wave, "leaf"), limits)
+            survivors = materialize(survivors, "survivors")
+            count(wave, "leaves_popped")
+            count(survivors, "survivors")
+            best.merge(top_k(measure(read_points(index, survivors), q.z, k, limits), k).collect())
         waves += 1
-        if single_pass or waves > 1 and growth is None:
-            break
-        done += size
-        size *= growth or 1
-        limits = best.limits()
-        if growth and leaves.where((F.col("at") > done) & (F.col("lbd2") <= F.get(F.array(*[F.lit(float(x * (1 + SLACK) + SLACK)) for x in limits]), "qi"))).isEmpty():
+        if not last:
+            done += turns
+            turns *= growth or 1
+        if last or growth and next_pops(leaves, best.limits(), done, None).isEmpty():
             break
+    if future:
+        future.result()  # nothing of it is needed any more, but its errors are
     pool.shutdown()
+    count(stopping_pops(leaves, limits if last else best.limits(), done), "leaves_popped", "sum(v)")
     counters["rd"] += counters["survivors"]
     counters["bsf_updates"] = np.full(len(q), best.updates)
     counters["waves"] = np.full(len(q), waves)
-    rows = [(int(q.ids[i]), r + 1, int(s), float(np.sqrt(d))) for i, found in enumerate(best.rows) for r, (d, s) in enumerate(found)]
-    return Run(spark.createDataFrame(rows, RESULT), counters)
+    run.counters, run.result = counters, _rows(spark, q, best)
+    return run
+
+
+def _rows(spark, q: Queries, best: Best) -> DataFrame:
+    return spark.createDataFrame([(int(q.ids[i]), r + 1, int(s), float(np.sqrt(d))) for i, found in enumerate(best.rows) for r, (d, s) in enumerate(found)], RESULT)
 
 
 def knn(index: SeriesIndex, queries: DataFrame, k: int = 1, method: str = "hybrid", **options) -> DataFrame:
@@ -407,43 +498,78 @@ def search_stats(index: SeriesIndex, queries: DataFrame, k: int = 1, method: str
     return index.spark.createDataFrame(run.counter_rows(method, ids), "method string, query_id long, counter string, value long")
 
 
+def run_session(index: SeriesIndex, queries: DataFrame, k: int = 1, method: str = "hybrid", **options) -> tuple[DataFrame, list[float]]:
+    """Queries one after the other, and the seconds that each took."""
+    m = index.meta
+    parts, took = [], []
+    for q in Queries.blocks(queries, m.n, m.w, m.normalise):
+        for i in range(len(q)):
+            at = time.perf_counter()
+            parts.append(search(index, Queries(q.ids[i : i + 1], q.z[i : i + 1], q.paa[i : i + 1]), k, method, **options).result)
+            took.append(time.perf_counter() - at)
+    return (reduce(DataFrame.union, parts) if parts else index.spark.createDataFrame([], RESULT)), took
+
+
 @in_blocks
 def approximate_search(index: SeriesIndex, queries: DataFrame, k: int = 1, probe: int = 1, mode: str = "table") -> DataFrame:
     """The seed alone: an upper bound of the true distances."""
     m = index.meta
     q = Queries.of(queries, m.n, m.w, m.normalise)
     best, _ = seed(index, q, k, mode, probe)
-    rows = [(int(q.ids[i]), r + 1, int(s), float(np.sqrt(d))) for i, found in enumerate(best.rows) for r, (d, s) in enumerate(found)]
-    return index.spark.createDataFrame(rows, RESULT)
+    return _rows(index.spark, q, best)
+
+
+def _bits(index: SeriesIndex, q: Queries, limits: np.ndarray, mode: str, lo: int, hi: int) -> DataFrame:
+    """``qi, bucket, bits``: one bit per storage position of ``[lo, hi)`` says whether its bound survives."""
+    rows = index.summary.where((F.col("pos_storage") >= lo) & (F.col("pos_storage") < hi))
+    at = F.col("pos_storage") + 1
+    kept = _bounds_map(rows, q, index.meta, limits, mode, ["pos_storage"], True)
+    return kept.groupBy("qi", F.bitmap_bucket_number(at).alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(at)).alias("bits"))
+
+
+def _set_positions(bits: DataFrame) -> DataFrame:
+    """``qi, pos_storage`` of the set bits."""
+
+    def kernel(batches):
+        for batch in batches:
+            for qi, bucket, raw in zip(*(batch.column(c).to_pylist() for c in ("qi", "bucket", "bits"))):
+                at = np.flatnonzero(np.unpackbits(np.frombuffer(raw, np.uint8), bitorder="little")) + (bucket - 1) * 32768
+                yield pa.record_batch([pa.array(np.full(len(at), qi, np.int32)), pa.array(at.astype(np.int64))], names=["qi", "pos_storage"])
+
+    return bits.mapInArrow(kernel, "qi int, pos_storage long")
 
 
 @in_blocks
-def bitmap_scan(index: SeriesIndex, queries: DataFrame, k: int = 1, mode: str = "table") -> Run:
-    """One bit per series and query says whether its bound survives the seed; raw rows are then read in storage order."""
+def bitmap_scan(index: SeriesIndex, queries: DataFrame, k: int = 1, mode: str = "table", parts: int = 1) -> Run:
+    """One bit per series and query says whether its bound survives; only set positions are read, the others skipped.
+
+    ``parts``: the collection is gone through in so many stretches of storage order, each with the best distances of
+    the one before.
+    """
     m = index.meta
     q = Queries.of(queries, m.n, m.w, m.normalise)
+    run = Run(index.spark.createDataFrame([], RESULT))
+    if not len(q) or not m.count:
+        return run
     best, counters = seed(index, q, k, mode)
-    everyone = F.array(*[F.lit(i) for i in range(len(q))])
-    bits = _bounds_map(index.summary.withColumn("asks", everyone), q, m, best.limits(), mode, ["pos_storage"], True)
-    bits = materialize(bits.select("qi", "series_id", "pos_storage"), "survivor-bits")
-    raw = index.raw.select("series_id", "z").join(_asking(bits, "series_id"), "series_id")
-    best.merge(top_k(measure(raw, q.z, k, best.limits()), k).collect())
     counters |= {"lbd": np.full(len(q), m.count), "survivors": np.zeros(len(q), int)}
-    for r in bits.groupBy("qi").count().collect():
-        counters["survivors"][r["qi"]] = r["count"]
+    for p in range(parts):
+        limits = best.limits()
+        bits = materialize(_bits(index, q, limits, mode, p * m.count // parts, (p + 1) * m.count // parts), "survivor-bits")
+        for r in bits.groupBy("qi").agg(F.sum(F.bitmap_count("bits")).alias("v")).collect():
+            counters["survivors"][r["qi"]] += r["v"]
+        wanted = _set_positions(bits).join(index.summary.select("pos_storage", "pos_leaf"), "pos_storage").select("qi", "pos_leaf")
+        best.merge(top_k(measure(read_points(index, materialize(wanted, "set-positions")), q.z, k, limits), k).collect())
     counters["rd"] = counters["rd_seed"] + counters["survivors"]
-    rows = [(int(q.ids[i]), r + 1, int(s), float(np.sqrt(d))) for i, found in enumerate(best.rows) for r, (d, s) in enumerate(found)]
-    return Run(index.spark.createDataFrame(rows, RESULT), counters)
+    run.counters, run.result = counters, _rows(index.spark, q, best)
+    return run
 
 
 @in_blocks
 def survivor_bitmaps(index: SeriesIndex, queries: DataFrame, k: int = 1, mode: str = "table") -> DataFrame:
-    """The survivor bits packed: ``query_id, bucket, bits, survivors`` per bucket of storage positions."""
+    """The survivor bits at the seed: ``query_id, bucket, bits, survivors`` per bucket of storage positions."""
     m = index.meta
     q = Queries.of(queries, m.n, m.w, m.normalise)
     best, _ = seed(index, q, k, mode)
-    everyone = F.array(*[F.lit(i) for i in range(len(q))])
-    rows = _bounds_map(index.summary.withColumn("asks", everyone), q, m, best.limits(), mode, ["pos_storage"], True)
-    at = F.col("pos_storage") + 1
     ids = F.array(*[F.lit(int(i)).cast("long") for i in q.ids])
-    return rows.groupBy(F.get(ids, "qi").alias("query_id"), F.bitmap_bucket_number(at).alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(at)).alias("bits")).withColumn("survivors", F.bitmap_count("bits"))
+    return _bits(index, q, best.limits(), mode, 0, m.count).select(F.get(ids, "qi").alias("query_id"), "bucket", "bits", F.bitmap_count("bits").alias("survivors"))

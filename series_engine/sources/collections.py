@@ -105,6 +105,28 @@ def random_walks(spark: SparkSession, count: int, n: int = 256, seed: int = 1) -
     return spark.range(count).select(F.col("id").alias("series_id"), sums.alias("values"))
 
 
+def walks(spark: SparkSession, count: int, n: int = 256, seed: int = 1) -> DataFrame:
+    """As ``random_walks``, in Arrow batches: for large collections."""
+    import numpy as np
+    import pyarrow as pa
+
+    def uniform_of(key, salt):
+        x = (key * 7919 + salt * 104729 + 12345) % 2147483647
+        for _ in range(2):
+            x = (x * 48271 + 11) % 2147483647
+        return (x + 0.5) / 2147483647.0
+
+    def kernel(batches):
+        for batch in batches:
+            ids = batch.column("id").to_numpy()
+            key = ids[:, None] * n + np.arange(n)
+            steps = np.sqrt(-2 * np.log(uniform_of(key, seed * 16))) * np.cos(2 * np.pi * uniform_of(key, seed * 16 + 1))
+            offsets = pa.array(np.arange(len(ids) + 1, dtype=np.int32) * n)
+            yield pa.record_batch([pa.array(ids), pa.ListArray.from_arrays(offsets, pa.array(np.cumsum(steps, axis=1).ravel()))], names=["series_id", "values"])
+
+    return spark.range(count).mapInArrow(kernel, "series_id long, values array<double>")
+
+
 def noisy_members(series: DataFrame, every: int, sigma: float, salt: int = 5) -> DataFrame:
     """Query workload: every ``every``-th member, its z-normalised values plus noise of deviation ``sigma``."""
     from ..functions.summarize import znormalize

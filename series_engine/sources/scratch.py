@@ -23,8 +23,9 @@ def scratch_root(spark: SparkSession) -> str:
     return _LOCAL_ROOT[0]
 
 
-def materialize(df: DataFrame, name: str, partition_by: str | None = None) -> DataFrame:
+def materialize(df: DataFrame, name: str, partition_by: str | None = None, options: dict | None = None) -> DataFrame:
     """Write ``df`` as Parquet and read it back; cuts lineage, survives lost executors."""
     path = f"{scratch_root(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
-    (df.write.partitionBy(partition_by) if partition_by else df.write).parquet(path)
+    writer = df.write.options(**(options or {}))
+    (writer.partitionBy(partition_by) if partition_by else writer).parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
