@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import oracle as O
@@ -168,12 +168,18 @@ _CHECKS = "SELECT * FROM (VALUES ('gaps', 0::BIGINT), ('over_capacity', 0::BIGIN
 def leaf_invariants(spark, sf):
     """Leaves tile the positions, hold at most their capacity, and every word lies under its leaf."""
     ix = index_of(spark, sf)
-    part = Window.orderBy("pos_lo")  # one row per leaf of the small table
-    gaps = ix.leaves.select("pos_lo", "pos_hi", F.lag("pos_hi", 1, 0).over(part).alias("before")).agg(F.sum((F.col("pos_lo") != F.col("before")).cast("long")).alias("v"))
+    # every leaf but the first starts where another one ends
+    ends = ix.leaves.select(F.col("pos_hi").alias("pos_lo"))
+    gaps = ix.leaves.select("pos_lo").where("pos_lo > 0").join(ends, "pos_lo", "left_anti").agg(F.count("*").alias("v"))
     words = ix.summary.groupBy("leaf").agg(F.count("*").alias("n"), F.countDistinct("word").alias("words"))
     over = words.agg(F.sum(((F.col("n") > ix.meta.leaf_capacity) & (F.col("words") > 1)).cast("long")).alias("v"))
     missing = ix.leaves.agg((F.sum("series") - ix.meta.count).alias("v"))
-    roots = ix.summary.agg(F.sum((F.substring("leaf", 1, 16) != F.lpad(F.hex("root_word"), 16, "0")).cast("long")).alias("v"))
+    byte = lambda c, i: F.conv(F.substring(F.hex(c), 2 * i + 1, 2), 16, 10).cast("int")
+    full = ix.meta.cardinality.bit_length() - 1
+    outside = F.lit(False)
+    for i in range(ix.meta.w):
+        outside = outside | (F.call_function("shiftright", byte("word", i), F.lit(full) - byte("bits", i)) != byte("prefix", i))
+    roots = ix.summary.select("leaf", "word").join(ix.leaves.select("leaf", "prefix", "bits"), "leaf").agg(F.sum(outside.cast("long")).alias("v"))
     out = None
     for name, df in (("gaps", gaps), ("over_capacity", over), ("series_missing", missing), ("words_outside_leaf", roots)):
         row = df.select(F.lit(name).alias("name"), F.col("v").cast("long").alias("violations"))
@@ -225,7 +231,12 @@ for _mode in bp.MODES:
         return _pairs(spark, sf, mode, encoder)
 
 
-@query("lbd_admissibility", "WITH n AS (SELECT count(*) * (SELECT count(*) FROM embeddings WHERE vec_id % 50 = 0) AS pairs FROM embeddings) SELECT mode, pairs, 0::BIGINT AS violations FROM n, (VALUES ('table'), ('cubic_consistent'), ('cubic_envelope')) t(mode)")
+def _violations_sql(mode, encoder):
+    return f"""SELECT '{mode}' AS mode, count(*) AS pairs, count(*) FILTER (WHERE l > d * (1 + 1e-9) + 1e-9) AS violations FROM (SELECT pow(list_distance(q.z, s.z), 2) AS d, {O.bound(64, 16, mode)} AS l
+      FROM (SELECT z, s FROM (SELECT series_id, {O.z()} AS z FROM ({O.EMB})) JOIN ({_words_sql(16, encoder)}) USING (series_id)) s, (SELECT z, {O.means(64, 16)} AS m FROM (SELECT {O.z()} AS z FROM ({_PAIR_Q}))) q)"""
+
+
+@query("lbd_admissibility", " UNION ALL ".join(_violations_sql(m, "cubic" if m == "cubic_consistent" else "table") for m in ("table", "cubic_consistent", "cubic_envelope")))
 def lbd_admissibility(spark, sf):
     out = None
     for mode in ("table", "cubic_consistent", "cubic_envelope"):
@@ -234,12 +245,17 @@ def lbd_admissibility(spark, sf):
     return out
 
 
-@query("lbd_raw_cubic_violations")
+_BOTH = f"""WITH s AS MATERIALIZED (SELECT series_id, z, s FROM (SELECT series_id, {O.z()} AS z FROM ({O.EMB})) JOIN ({_words_sql()}) USING (series_id)),
+  q AS MATERIALIZED (SELECT query_id, z, {O.means(64, 16)} AS m FROM (SELECT query_id, {O.z()} AS z FROM ({_PAIR_Q}))),
+  p AS (SELECT pow(list_distance(q.z, s.z), 2) AS d, {{bound}} AS l FROM s, q)"""
+
+
+@query("lbd_raw_cubic_violations", _BOTH.format(bound=O.bound(64, 16, "cubic_raw")) + " SELECT 'cubic_raw' AS mode, count(*) AS pairs, count(*) FILTER (WHERE l > d * (1 + 1e-9) + 1e-9) AS violations FROM p")
 def lbd_raw_cubic_violations(spark, sf):
     return M.admissibility(C.embeddings(spark, sf), members(spark, sf, every=50), 64, 16, "cubic_raw")
 
 
-@query("bound_tightness")
+@query("bound_tightness", _BOTH.format(bound=O.bound(64, 16, "table")) + " SELECT round(avg(sqrt(l / d)), 4) AS tightness FROM p WHERE d > 0")
 def bound_tightness(spark, sf):
     return M.tightness(C.embeddings(spark, sf), members(spark, sf, every=50), 64, 16)
 
@@ -541,6 +557,34 @@ def stream_interval_join(spark, sf):
     return streams.run_to_table(streams.interval_join(_events(spark, sf), _events(spark, sf), "2 HOURS"), "interval-join")
 
 
-@query("stream_bsf", "SELECT user_id, max(value) AS best FROM events GROUP BY 1")
+def _arriving(spark, sf, late=None):
+    """The events in several micro-batches."""
+    return streams.stage_in_order(C.table(spark, sf, "events"), 4, late=late)
+
+
+_EVENT_Q = O.noisy(O.events(), 1000, 0.1)
+
+
+@query("stream_bsf", O.ranked(O.events(), _EVENT_Q, 1) + " SELECT query_id, series_id, round(d, 4) AS distance FROM r")
 def stream_bsf(spark, sf):
-    return streams.run_to_table(_events(spark, sf).groupBy("user_id").agg(F.max("value").alias("best")), "stream-best", "complete")
+    """Nearest window yet of each query while events arrive."""
+    near = streams.best_so_far(streams.subsequences(_arriving(spark, sf), 32), members(spark, sf, "events", 1000))
+    return near.select("query_id", "series_id", F.round("distance", 4).alias("distance"))
+
+
+_WINDOWS64 = f"SELECT series_id AS query_id, v FROM ({O.events(64, 1)})"
+
+
+@query("stream_monitor", O.ranked(O.EMB, _WINDOWS64, 1) + " SELECT query_id // 1000000 AS user_id, query_id % 1000000 AS \"offset\", rnk, series_id, round(d, 4) AS distance FROM r")
+def stream_monitor(spark, sf):
+    """Every window that arrives is a query against a standing index."""
+    near = streams.monitor(streams.subsequences(_arriving(spark, sf), 64), index_of(spark, sf), 1, "treequeue")
+    return near.select("user_id", "offset", F.col("rnk").cast("int").alias("rnk"), "series_id", F.round("distance", 4).alias("distance"))
+
+
+@query("stream_late", f"SELECT w.* FROM ({_window_sql(24, 24)}) w, (SELECT max(ts) - INTERVAL 1 HOUR AS mark FROM events) WHERE window_end <= mark")
+def stream_late(spark, sf):
+    """Rows later than the watermark are dropped, windows come out when it has passed their end."""
+    e = C.table(spark, sf, "events")
+    late = e.orderBy("ts").limit(100).withColumn("event_id", F.col("event_id") + 1_000_000_000)
+    return streams.run_to_table(streams.windowed(_arriving(spark, sf, late), "24 hours"), "late")

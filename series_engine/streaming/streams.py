@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -40,15 +41,17 @@ def subsequences(events: DataFrame, n: int) -> DataFrame:
 
     def push(key, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         seen, ring = state.get if state.exists else (0, [])
-        ring = list(ring)
-        out = []
-        for v in pd.concat(list(frames)).sort_values(["ts", "event_id"])["value"]:
-            ring = [*ring, float(v)][-n:]
-            seen += 1
-            if len(ring) == n:
-                out.append((key[0], seen - n, list(ring)))
-        state.update((seen, ring[-(n - 1) :] if n > 1 else []))
-        yield pd.DataFrame(out, columns=["user_id", "offset", "values"])
+        new = pd.concat(list(frames)).sort_values(["ts", "event_id"])["value"].to_numpy(float)
+        held = np.concatenate([np.array(ring, float), new])
+        seen += len(new)
+        full = max(0, len(held) - n + 1)
+        state.update((seen, held[len(held) - min(n - 1, len(held)) :].tolist()))
+        if full:
+            first = seen - len(held)
+            rows = np.lib.stride_tricks.sliding_window_view(held, n)
+            for lo in range(0, full, 4096):  # a bounded number of windows at a time
+                part = rows[lo : lo + 4096]
+                yield pd.DataFrame({"user_id": key[0], "offset": range(first + lo, first + lo + len(part)), "values": list(part)})
 
     return events.groupBy("user_id").applyInPandasWithState(push, "user_id long, offset long, values array<double>", "seen long, ring array<double>", "append", GroupStateTimeout.NoTimeout)
 
@@ -60,6 +63,54 @@ def interval_join(left: DataFrame, right: DataFrame, within: str) -> DataFrame:
     return a.join(b, F.expr(f"left_user = right_user AND right_ts > left_ts AND right_ts <= left_ts + INTERVAL {within}")).select("left_id", "right_id")
 
 
+def stage_in_order(events: DataFrame, slices: int = 4, files: int = 2, late: DataFrame | None = None) -> DataFrame:
+    """A stream that gets ``events`` in ``slices`` of time, one per micro-batch, and ``late`` rows after all of them."""
+    import uuid
+
+    spark = events.sparkSession
+    root = f"{scratch_root(spark)}/arrivals-{uuid.uuid4().hex}"
+    at = F.col("ts").cast("timestamp").cast("double")
+    cuts = events.select(at.alias("at")).stat.approxQuantile("at", [i / slices for i in range(1, slices)], 0.01)
+    slice_of = sum((F.when(at >= c, 1).otherwise(0) for c in sorted(cuts)), F.lit(0))
+    for k in range(slices):
+        events.where(slice_of == k).repartition(files).write.mode("append").parquet(root)
+    if late is not None:
+        late.repartition(files).write.mode("append").parquet(root)
+    return event_stream(spark, root, files)
+
+
+def best_so_far(windows: DataFrame, queries: DataFrame, name: str = "best-so-far") -> DataFrame:
+    """Nearest window yet of every query of a stated set, after each micro-batch of ``windows(user_id, offset, values)``.
+
+    A batch's windows are compared with the queries and reduced to one row per query, which the row of the batch before
+    joins. -> ``query_id, series_id, distance`` after the last batch.
+    """
+    import uuid
+
+    from ..functions.distance import ed2
+    from ..functions.summarize import znormalize
+    from ..operators.joins import small
+    from ..sources.scratch import materialize
+
+    spark = windows.sparkSession
+    root = f"{scratch_root(spark)}/{name}-{uuid.uuid4().hex}"
+    asked = materialize(queries.select("query_id", znormalize(F.col("values")).alias("_q")), "asked")
+    held: list[str] = []
+    least = F.min(F.struct(F.round("d2", 9).alias("r"), "series_id", "d2")).alias("b")
+
+    def update(batch: DataFrame, epoch: int) -> None:
+        z = batch.select((F.col("user_id") * 1_000_000 + F.col("offset")).alias("series_id"), znormalize(F.col("values")).alias("_z"))
+        near = z.crossJoin(small(asked)).select("query_id", "series_id", ed2(F.col("_z"), F.col("_q")).alias("d2"))
+        if held:
+            near = near.unionByName(spark.read.parquet(held[-1]))
+        path = f"{root}/epoch={epoch}"
+        near.groupBy("query_id").agg(least).select("query_id", "b.series_id", "b.d2").write.mode("overwrite").parquet(path)
+        held.append(path)
+
+    windows.writeStream.foreachBatch(update).option("checkpointLocation", f"{root}/state").trigger(availableNow=True).start().awaitTermination()
+    return spark.read.parquet(held[-1]).select("query_id", "series_id", F.sqrt("d2").alias("distance"))
+
+
 def run_to_table(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
     """Runs a stream over all that is there now and returns its rows, written in the shared folder."""
     import uuid
