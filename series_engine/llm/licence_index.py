@@ -1,35 +1,75 @@
 """Licence scan with a positional index of rare words, in DataFrame functions only.
 
-Templates are short runs of words. The index maps each template word to its postings (template, position).
-A file looks up only its licence words of high inverse document frequency; every posting of such a word gives
-a place where the template would have to start, and places on which all of a template's rare words agree are
-verified against the whole run, mandatory key phrases included. Document frequencies cover all files; the
-index holds the fixed templates and is part of the plan, so nothing is shuffled but the word counts.
+Templates are licence phrases, headers and notices. The index maps each distinctive template word to its postings
+(template, position). Of a template's words the ones with the highest inverse document frequency over all files are
+its keys: every key in a file votes for the places where the template would have to start, places on which enough of
+the keys agree by relative position (a few words of slack for text put in or left out) are compared with the whole
+template, and mandatory key phrases must stand in that window. The phrases of the base search take no slack and no
+missing word. The index holds the fixed templates and is part of the plan; only word counts are shuffled.
 """
 
 from __future__ import annotations
 
+import math
+from typing import NamedTuple
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 # fixed values: the phrases of the base search and their labels
 BASE = {"under the mit license": "mit", "apache license version 2": "apache-2", "cc by nc": "cc-by-nc"}
-# further templates: label, phrase that must be there
-ADDED = {
-    "gnu general public license version 3": "gpl-3",
-    "gnu general public license version 2": "gpl-2",
-    "gnu lesser general public license": "lgpl",
-    "mozilla public license": "mpl",
-    "redistribution and use in source and binary forms": "bsd",
-    "permission is hereby granted free of charge to any person": "mit-text",
-    "spdx license identifier": "spdx",
-}
+# fixed values: licence texts as label, template, key phrases that must stand in it
+_GPL = (
+    "this program is free software you can redistribute it and or modify it under the terms of the gnu general public license as "
+    "published by the free software foundation either version {0} of the license or at your option any later version"
+)
+ADDED = [
+    *((f"gpl-{v}", t.format(v), ("gnu general public license", f"version {v}")) for v in (2, 3) for t in ("gnu general public license version {0}", _GPL)),
+    ("lgpl", "gnu lesser general public license", ("gnu lesser general public license",)),
+    ("mpl", "mozilla public license", ("mozilla public license",)),
+    ("spdx", "spdx license identifier", ("spdx license identifier",)),
+    ("bsd", "redistribution and use in source and binary forms", ("source and binary forms",)),
+    (
+        "bsd",
+        "redistribution and use in source and binary forms with or without modification are permitted provided that the following conditions are met",
+        ("redistribution and use", "source and binary forms"),
+    ),
+    ("mit-text", "permission is hereby granted free of charge to any person", ("permission is hereby granted",)),
+    (
+        "mit-text",
+        "permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files the software "
+        "to deal in the software without restriction including without limitation the rights to use copy modify merge publish distribute "
+        "sublicense and or sell copies of the software",
+        ("permission is hereby granted", "without restriction"),
+    ),
+    (
+        "apache-2",
+        "licensed under the apache license version 2 0 the license you may not use this file except in compliance with the license "
+        "you may obtain a copy of the license at",
+        ("apache license", "in compliance with the license"),
+    ),
+]
 # words that also stand in ordinary prose are no index keys
-_COMMON = {"under", "the", "is", "to", "any", "in", "and", "of", "use", "by", "free", "person", "2", "3", "version", "public", "general", "source"}
+_COMMON = set(
+    "a and any are as at by can conditions copies copy deal either except file files following forms free general in including is it later may "
+    "merge met modify not obtain obtaining of option or permitted person provided public publish published rights sell software source terms "
+    "that the this to under use version with without you 0 2 3".split()
+)
 _WORD = r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
 
-TEMPLATES = [(p.split(" "), label, True) for p, label in BASE.items()] + [(p.split(" "), label, False) for p, label in ADDED.items()]
-INDEX_WORDS = sorted({w for words, _, _ in TEMPLATES for w in words} - _COMMON)
+
+class Template(NamedTuple):
+    label: str
+    words: list[str]
+    phrases: tuple[str, ...]
+    slack: int
+    base: bool
+
+
+TEMPLATES = [Template(label, p.split(), (), 0, True) for p, label in BASE.items()] + [
+    Template(label, text.split(), phrases, max(2, len(text.split()) // 10), False) for label, text, phrases in ADDED
+]
+INDEX_WORDS = sorted({w for t in TEMPLATES for w in t.words} - _COMMON)
 
 
 def _lower(text: Column) -> Column:
@@ -37,88 +77,115 @@ def _lower(text: Column) -> Column:
     return F.translate(text, upper, upper.lower())
 
 
+def _any_of(words: list[str]) -> Column:
+    """A pattern for any of ``words`` as a whole word; the alternatives are grouped by their first letter."""
+    by: dict[str, list[str]] = {}
+    for w in words:
+        by.setdefault(w[0], []).append(w[1:])
+    groups = "|".join(f"{first}(?:{'|'.join(rest)})" for first, rest in sorted(by.items()))
+    return F.lit(rf"(?i)(?<![0-9A-Za-z\x{{80}}-\x{{10FFFF}}])(?=[{''.join(sorted(by))}])(?:{groups})(?![0-9A-Za-z\x{{80}}-\x{{10FFFF}}])")
+
+
+def _words(text: Column) -> Column:
+    return F.regexp_extract_all(_lower(text), F.lit(_WORD), F.lit(0))
+
+
 def document_frequencies(docs: DataFrame) -> dict[str, int]:
-    """Number of all documents that hold each index word, and their total under ''. A row of numbers comes back.
+    """Number of all documents that hold each index word, and their total under ''; a row per word comes back.
 
     A document that has no index word at all is settled by one scan for any of them.
     """
-    whole = lambda words: r"(?i)(?<![0-9A-Za-z\x{80}-\x{10FFFF}])(?:" + "|".join(words) + r")(?![0-9A-Za-z\x{80}-\x{10FFFF}])"
-    any_word = F.rlike("text", F.lit(whole(INDEX_WORDS)))
-    counts = [F.sum((F.col("any") & F.rlike("text", F.lit(whole([w])))).cast("long")).alias(f"w{k}") for k, w in enumerate(INDEX_WORDS)]
-    row = docs.select("text", any_word.alias("any")).agg(F.count("*").alias("n"), *counts).first()
-    return {w: row[f"w{k}"] or 0 for k, w in enumerate(INDEX_WORDS)} | {"": row["n"]}
+    index = F.array(*map(F.lit, INDEX_WORDS))
+    held = F.when(F.rlike("text", _any_of(INDEX_WORDS)), F.array_intersect(_words(F.col("text")), index))
+    per_word = docs.select(F.explode(F.array_append(F.coalesce(held, F.array().cast("array<string>")), F.lit(""))).alias("word"))
+    return dict.fromkeys(INDEX_WORDS, 0) | {"": 0} | {r["word"]: r["n"] for r in per_word.groupBy("word").agg(F.count("*").alias("n")).collect()}
 
 
-def scan_licences(docs: DataFrame, rarest: int = 2, least: float = 0.999) -> DataFrame:
+def scan_licences(docs: DataFrame, rarest: int = 6, agree: float = 0.6, least: float = 0.8) -> DataFrame:
     """``docs(doc_id, text)`` -> ``doc_id, n_words, n_base, first_word, last_word, base_labels, labels, score``.
 
     Words are runs of digits, letters a-z (A-Z lower-cased) and all characters beyond ASCII. ``n_base`` counts the
     places of the base phrases, ``first_word`` and ``last_word`` are their smallest and largest start (null
-    without one). ``score`` is the largest share of a template's inverse-document-frequency weight found in
-    place; a label needs ``least`` of it. A null text is empty: no words, empty labels, score 0. One row per
-    input row; other columns are ignored; an empty table gives an empty result. Per template the ``rarest`` words
-    are index keys; a text is looked at as a whole, whatever its length.
+    without one). Per template the ``rarest`` words of the highest inverse document frequency are keys (ties by
+    word). A place counts if keys of at least ``agree`` of the keys' weight stand where it asks for them; its share
+    is the part of the whole template's weight that does, ``score`` the largest share. A place with a share of at
+    least ``least`` and all key phrases gives the template's label. A null text is empty: no words, empty labels,
+    score 0. One row per input row, repeated rows as often as they stand there; other columns are ignored; an empty
+    table gives an empty result; a text is looked at as a whole, whatever its length.
     """
-    import math
-
     df = document_frequencies(docs)
-    n = max(1, df[""])
-    idf = lambda w: math.log((n + 1) / (df.get(w, n) + 1)) + 1.0
-    keys = []
-    for words, _, _ in TEMPLATES:
-        known = sorted({w for w in words if w in INDEX_WORDS}, key=lambda w: (-idf(w), w))[:rarest]
-        keys.append(known)
+    idf = lambda w: math.log((df[""] + 1) / (df.get(w, df[""]) + 1)) + 1.0
+    keys = [sorted(set(t.words) & set(INDEX_WORDS), key=lambda w: (-idf(w), w))[:rarest] for t in TEMPLATES]
     used = sorted({w for k in keys for w in k})
-    found = r"(?i)(?<![0-9A-Za-z\x{80}-\x{10FFFF}])(?:" + "|".join(used) + r")(?![0-9A-Za-z\x{80}-\x{10FFFF}])"
     text = F.coalesce("text", F.lit(""))
-    base = docs.select("doc_id", text.alias("text"), F.regexp_count(text, F.lit(_WORD)).cast("long").alias("n_words"), F.rlike(text, F.lit(found)).alias("hit"))
-    rows = base.withColumn("words", F.when(F.col("hit"), F.regexp_extract_all(_lower(F.col("text")), F.lit(_WORD), F.lit(0))))
-    words, out = F.col("words"), []
-    # rare words of the file with their positions; most words end at the first test
-    rare = F.filter(F.transform(words, lambda w, i: F.when(w.isin(used), F.struct(w.alias("w"), i.alias("i")))), lambda x: x.isNotNull())
-    rows = rows.withColumn("rare", rare)
-    for k, (run, label, is_base) in enumerate(TEMPLATES):
-        per_key = [_starts(run, w) for w in keys[k]]
-        agreed = per_key[0]
-        for more in per_key[1:]:
-            agreed = F.array_intersect(agreed, more)
-        places = F.filter(agreed, _in_place(run))
-        weight = sum(idf(w) for w in run)
-        partial = F.array_max(F.transform(per_key[0], _share(run, [idf(w) / weight for w in run])))
-        score = F.coalesce(F.when(F.size(places) > 0, F.lit(1.0)).otherwise(partial), F.lit(0.0))
-        out.append((places, score, label, is_base))
-    rows = rows.select("doc_id", "n_words", "hit", *[F.when(F.col("hit"), p).alias(f"p{k}") for k, (p, *_) in enumerate(out)], *[F.when(F.col("hit"), s).otherwise(0.0).alias(f"s{k}") for k, (_, s, *_) in enumerate(out)])
-    empty = F.array().cast("array<int>")
-    places = lambda k: F.coalesce(f"p{k}", empty)
-    all_base = F.flatten(F.array(*[places(k) for k, x in enumerate(out) if x[3]]))
-    label_list = lambda some: F.array_join(F.array_sort(F.array_distinct(F.filter(F.array(*some), lambda x: x.isNotNull()))), ",")
+    rows = docs.select("doc_id", text.alias("text"), F.regexp_count(text, F.lit(_WORD)).cast("long").alias("n_words"), F.rlike(text, _any_of(used)).alias("hit"))
+    rows = rows.withColumn("words", F.when(F.col("hit"), _words(F.col("text"))))
+    # keys of the file with their positions; most words end at the first test
+    keyed = F.transform("words", lambda w, i: F.when(w.isin(used), F.struct(w.alias("w"), i.alias("i"))))
+    rows = rows.withColumn("rare", F.filter(keyed, lambda x: x.isNotNull()))
+    rows = rows.select("doc_id", "n_words", "hit", *[F.when(F.col("hit"), _places(t, keys[k], idf, 1.0 if t.base else agree)).alias(f"t{k}") for k, t in enumerate(TEMPLATES)])
+    passed = [F.exists(f"t{k}", _passes(1.0 if t.base else least)) for k, t in enumerate(TEMPLATES)]
+    base = [k for k, t in enumerate(TEMPLATES) if t.base]
+    starts = F.flatten(F.array(*[F.transform(F.filter(f"t{k}", _passes(1.0)), lambda x: x["at"]) for k in base]))
+    label_list = lambda some: F.array_join(F.array_sort(F.array_distinct(F.filter(F.array(*[F.when(passed[k], F.lit(TEMPLATES[k].label)) for k in some]), lambda x: x.isNotNull()))), ",")
+    best = F.greatest(F.lit(0.0), *[F.array_max(F.transform(f"t{k}", lambda x: x["share"])) for k in range(len(TEMPLATES))])
     return rows.select(
         "doc_id",
         "n_words",
-        F.size(all_base).cast("long").alias("n_base"),
-        F.array_min(all_base).cast("long").alias("first_word"),
-        F.array_max(all_base).cast("long").alias("last_word"),
-        label_list([F.when(F.size(places(k)) > 0, x[2]) for k, x in enumerate(out) if x[3]]).alias("base_labels"),
-        label_list([F.when((F.size(places(k)) > 0) | (F.col(f"s{k}") >= least), x[2]) for k, x in enumerate(out)]).alias("labels"),
-        F.round(F.least(F.lit(1.0), F.greatest(*[F.col(f"s{k}") for k in range(len(out))])), 6).alias("score"),
+        F.when(F.col("hit"), F.size(starts)).otherwise(0).cast("long").alias("n_base"),
+        F.array_min(starts).cast("long").alias("first_word"),
+        F.array_max(starts).cast("long").alias("last_word"),
+        label_list(base).alias("base_labels"),
+        label_list(range(len(TEMPLATES))).alias("labels"),
+        F.round(F.least(F.lit(1.0), best), 6).alias("score"),
     )
 
 
-def _starts(run: list[str], word: str) -> Column:
-    """Places where the run would have to start for the file's occurrences of ``word`` to be the run's."""
-    own = F.filter("rare", lambda x: x["w"] == word)
-    at = [F.transform(own, _minus(p)) for p, x in enumerate(run) if x == word]
-    return F.array_distinct(F.filter(at[0] if len(at) == 1 else F.concat(*at), lambda s: s >= 0))
+def _places(t: Template, keys: list[str], idf, agree: float) -> Column:
+    """Places ``(at, share, whole)`` of the template on which its keys agree; ``whole``: the key phrases are there."""
+    posts = [(w, p) for p, w in enumerate(t.words) if w in keys]
+    votes = [F.transform(F.filter("rare", _is_word(w)), _start(p)) for w, p in posts]
+    starts = F.array_distinct(F.filter(F.concat(*votes), lambda s: s >= -t.slack))
+    enough = F.filter(starts, lambda s: _share(posts, t.slack, idf)(s) >= agree - 1e-9)
+    share = _share(list(zip(t.words, range(len(t.words)))), t.slack, idf)
+    return F.transform(enough, lambda s: F.struct(s.alias("at"), share(s).alias("share"), _holds(t)(s).alias("whole")))
+
+
+def _is_word(word: str):
+    return lambda x: x["w"] == word
+
+
+def _start(position: int):
+    return lambda x: x["i"] - position
+
+
+def _passes(least: float):
+    return lambda x: (x["share"] >= least - 1e-9) & x["whole"]
+
+
+def _share(posts: list[tuple[str, int]], slack: int, idf):
+    """Part of the weight of ``posts`` whose words stand within ``slack`` words of where a start asks for them."""
+    total = sum(idf(w) for w, _ in posts)
+    table = F.array(*[F.struct(F.lit(w).alias("w"), F.lit(p).alias("p"), F.lit(idf(w) / total).alias("x")) for w, p in posts])
 
+    def found(s: Column, e: Column) -> Column:
+        if slack == 0:
+            return F.get("words", s + e["p"]) == e["w"]
+        first = F.greatest(F.lit(1), s + e["p"] + (1 - slack))
+        return F.array_contains(F.slice("words", first, s + e["p"] + (2 + slack) - first), e["w"])
 
-def _minus(p: int):
-    return lambda x: x["i"] - p
+    return lambda s: F.aggregate(table, F.lit(0.0), lambda acc, e: acc + F.when(found(s, e), e["x"]).otherwise(0.0))
 
 
-def _in_place(run: list[str]):
-    phrase = F.array(*map(F.lit, run))
-    return lambda s: F.slice("words", s + 1, F.lit(len(run))) == phrase
+def _holds(t: Template):
+    """The template's key phrases stand in the window of a start."""
 
+    def test(s: Column) -> Column:
+        first = F.greatest(F.lit(1), s + (1 - t.slack))
+        window = F.concat(F.lit(" "), F.array_join(F.slice("words", first, F.lit(len(t.words) + 2 * t.slack)), " "), F.lit(" "))
+        out = F.lit(True)
+        for p in t.phrases:
+            out = out & F.contains(window, F.lit(f" {p} "))
+        return out
 
-def _share(run: list[str], weights: list[float]):
-    return lambda s: sum((F.when(F.get("words", s + p) == w, x).otherwise(0.0) for p, (w, x) in enumerate(zip(run, weights))), F.lit(0.0))
+    return test
