@@ -142,50 +142,27 @@ def scan_licences(docs: DataFrame, rarest: int = 6, agree: float = 0.6, least: f
 
 
 def _places(t: Template, keys: list[str], idf, agree: float) -> Column:
-    """Places ``(at, share, whole)`` of the template on which its keys agree; ``whole``: the key phrases are there."""
-    posts = [(w, p) for p, w in enumerate(t.words) if w in keys]
-    votes = [F.transform(F.filter("rare", _is_word(w)), _start(p)) for w, p in posts]
-    starts = F.array_distinct(F.filter(F.concat(*votes), lambda s: s >= -t.slack))
-    enough = F.filter(starts, lambda s: _share(posts, t.slack, idf)(s) >= agree - 1e-9)
-    share = _share(list(zip(t.words, range(len(t.words)))), t.slack, idf)
-    return F.transform(enough, lambda s: F.struct(s.alias("at"), share(s).alias("share"), _holds(t)(s).alias("whole")))
+    """Places ``(at, share, whole)`` of the template on which its keys agree; ``whole``: the key phrases are there.
 
+    ``share`` is the part of the weight whose words stand within the slack of where a start asks for them. The
+    expression is written as SQL: column objects word by word would cost the driver seconds.
+    """
+    every = [(w, p) for p, w in enumerate(t.words)]
+    posts = [(w, p) for w, p in every if w in keys]
+    votes = ", ".join(f"transform(filter(rare, x -> x.w = '{w}'), x -> x.i - {p})" for w, p in posts)
+    starts = f"array_distinct(filter(concat({votes}), s -> s >= {-t.slack}))"
+    first = f"greatest(1, s + e.p + {1 - t.slack})"
+    found = f"array_contains(slice(words, {first}, s + e.p + {2 + t.slack} - {first}), e.w)" if t.slack else "get(words, s + e.p) = e.w"
 
-def _is_word(word: str):
-    return lambda x: x["w"] == word
-
+    def share(of: list[tuple[str, int]]) -> str:
+        total = sum(idf(w) for w, _ in of)
+        table = ", ".join(f"struct('{w}' as w, {p} as p, {idf(w) / total!r}D as x)" for w, p in of)
+        return f"aggregate(array({table}), 0.0D, (acc, e) -> acc + if({found}, e.x, 0.0D))"
 
-def _start(position: int):
-    return lambda x: x["i"] - position
+    window = f"concat(' ', array_join(slice(words, greatest(1, s + {1 - t.slack}), {len(t.words) + 2 * t.slack}), ' '), ' ')"
+    whole = " and ".join(f"contains({window}, ' {p} ')" for p in t.phrases) or "true"
+    return F.expr(f"transform(filter({starts}, s -> {share(posts)} >= {agree - 1e-9!r}D), s -> struct(s as at, {share(every)} as share, {whole} as whole))")
 
 
 def _passes(least: float):
     return lambda x: (x["share"] >= least - 1e-9) & x["whole"]
-
-
-def _share(posts: list[tuple[str, int]], slack: int, idf):
-    """Part of the weight of ``posts`` whose words stand within ``slack`` words of where a start asks for them."""
-    total = sum(idf(w) for w, _ in posts)
-    table = F.array(*[F.struct(F.lit(w).alias("w"), F.lit(p).alias("p"), F.lit(idf(w) / total).alias("x")) for w, p in posts])
-
-    def found(s: Column, e: Column) -> Column:
-        if slack == 0:
-            return F.get("words", s + e["p"]) == e["w"]
-        first = F.greatest(F.lit(1), s + e["p"] + (1 - slack))
-        return F.array_contains(F.slice("words", first, s + e["p"] + (2 + slack) - first), e["w"])
-
-    return lambda s: F.aggregate(table, F.lit(0.0), lambda acc, e: acc + F.when(found(s, e), e["x"]).otherwise(0.0))
-
-
-def _holds(t: Template):
-    """The template's key phrases stand in the window of a start."""
-
-    def test(s: Column) -> Column:
-        first = F.greatest(F.lit(1), s + (1 - t.slack))
-        window = F.concat(F.lit(" "), F.array_join(F.slice("words", first, F.lit(len(t.words) + 2 * t.slack)), " "), F.lit(" "))
-        out = F.lit(True)
-        for p in t.phrases:
-            out = out & F.contains(window, F.lit(f" {p} "))
-        return out
-
-    return test
