@@ -73,7 +73,37 @@ def op10_html_blocks(spark: SparkSession, sf_dir: str) -> DataFrame:
     return extract_text(table(spark, sf_dir, "pages"))
 
 
-ORACLES: dict[str, str] = {}
+#: Queries that SQL can say: all pairs of vectors and what is reachable by links, and digests of payloads.
+ORACLES: dict[str, str] = {
+    "op1_subspace_near_dedup": """
+        with recursive usable as (
+            select vec_id, list_transform(embedding, lambda x: x::double) as v from embeddings
+            where vec_id is not null and len(embedding) > 0 and len(list_filter(embedding, lambda x: x is null or not isfinite(x))) = 0
+              and len(list_filter(embedding, lambda x: x <> 0)) > 0
+        ),
+        links as (
+            select a.vec_id as a, b.vec_id as b from usable a join usable b on a.vec_id <> b.vec_id and len(a.v) = len(b.v)
+            where list_cosine_similarity(a.v, b.v) >= 0.95
+        ),
+        reach(vec_id, other) as (
+            select vec_id, vec_id from embeddings union select r.vec_id, l.b from reach r join links l on l.a = r.other
+        ),
+        least as (select vec_id, min(other) as component_id from reach group by vec_id),
+        counts as (select a as vec_id, count(*) as n from links group by a)
+        select e.vec_id, coalesce(c.n, 0)::bigint as n_links, l.component_id, e.vec_id = l.component_id as kept
+        from embeddings e join least l on l.vec_id = e.vec_id left join counts c on c.vec_id = e.vec_id
+    """,
+    "op8_warc_transactions": """
+        with bodies as (select page_id, encode(coalesce(html, '')) as body from pages),
+        digests as (select page_id, octet_length(body) as size, sha1(body) as hex, min(page_id) over (partition by body) as first from bodies)
+        select page_id, size::bigint as payload_bytes,
+            list_aggregate(list_transform(range(0, 32), lambda k: 'ABCDEFGHIJKLMNOPQRSTUVWXYZ234567'[
+                ((('0x' || hex[(k // 4 * 5 + 1):(k // 4 * 5 + 5)])::bigint >> (15 - 5 * (k % 4))::bigint) & 31) + 1]), 'string_agg', '') as payload_digest,
+            case when page_id = first then 'response' else 'revisit' end as record_type,
+            case when page_id <> first then first end as refers_to
+        from digests
+    """,
+}
 
 QUERIES = {
     f.__name__: f
