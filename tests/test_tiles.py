@@ -76,3 +76,21 @@ def test_leaves_are_counted_and_chosen_in_tasks(spark):
     asked = P.chunks_asked(index, q, limits)
     assert chunks == {(i, c) for c, i in zip(*(x.tolist() for x in np.nonzero(asked)))}
     assert node_bounds(q.paa, np.zeros((2, 8)), np.zeros((2, 8)), 32).shape == (20, 2)
+
+
+def test_many_queries_take_one_pass(spark, monkeypatch):
+    """No seed, no list of leaves: nothing is written, and the answers are those of brute force, ties by smaller id."""
+    rng = np.random.RandomState(4)
+    x = np.cumsum(rng.randn(90, 32), axis=1)
+    x[50:60] = x[:10]
+    series = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "series_id long, values array<double>")
+    asked = spark.createDataFrame([(i, (v + 0.3 * rng.randn(32)).tolist()) for i, v in enumerate(x[:9])], "query_id long, values array<double>")
+    index = build_index(series, 32, w=8, leaf_capacity=10, n_chunks=4)
+    written = []
+    monkeypatch.setattr(P, "ASKS", 3)
+    monkeypatch.setattr(P, "seed", lambda *_: written.append("seed"))
+    monkeypatch.setattr(P, "materialize", lambda df, name, *_: written.append(name))
+    got = sorted((r.query_id, r.rnk, r.series_id) for r in P.search(index, asked, 4, "hybrid").result.collect())
+    z, zq = z_batch(x), z_batch(np.array([r["values"] for r in asked.orderBy("query_id").collect()]))
+    want = [(i, r + 1, s) for i, q in enumerate(zq) for r, (_, s) in enumerate(sorted((round(((q - v) ** 2).sum(), 9), s) for s, v in enumerate(z))[:4])]
+    assert got == sorted(want) and not written
