@@ -162,7 +162,7 @@ def search_shard(values: np.ndarray, node: np.ndarray, asks: np.ndarray, radius:
 
 
 def _search(radius: int, most: int | None = None):
-    """``most``: larger shards are searched in slices of so many rows, each on its own."""
+    """``most``: larger shards are not searched but named, by a row ``route, band, rows``; other rows have a null route then."""
 
     names = ["route", "band", "p", "q"]
 
@@ -179,13 +179,17 @@ def _search(radius: int, most: int | None = None):
                     ok = distances(values[at + i], values[at + j]) <= radius
                     a.append(reps[at[ok] + i])
                     b.append(reps[at[ok] + j])
-        large = [(x, min(x + (most or hi), hi)) for lo, hi in zip(starts[sizes > 8], ends[sizes > 8]) for x in range(lo, hi, most or hi)]
-        for lo, hi in large:
+        crowded = sizes > (most or np.inf)
+        for lo, hi in zip(starts[(sizes > 8) & ~crowded], ends[(sizes > 8) & ~crowded]):
             root = search_shard(values[lo:hi], own[lo:hi] == q[lo:hi], own[lo:hi] == p[lo:hi], radius)
             moved = np.flatnonzero(root != np.arange(hi - lo))
             a.append(reps[lo + moved])
             b.append(reps[lo + root[moved]])
-        return pa.record_batch([np.concatenate(a), np.concatenate(b)], names=["a", "b"])
+        if most is None:
+            return pa.record_batch([np.concatenate(a), np.concatenate(b)], names=["a", "b"])
+        at = pa.array(starts[crowded], pa.int64())
+        route = pa.concat_arrays([pa.nulls(sum(map(len, a)), pa.int32()), t.column("route").combine_chunks().take(at)])
+        return pa.record_batch([route, np.concatenate([*a, t.column("band").to_numpy()[starts[crowded]]]), np.concatenate([*b, sizes[crowded]])], names=["route", "a", "b"])
 
     def kernel(batches):
         """Rows arrive sorted by shard; a batch and the shard it breaks off are held at a time."""
@@ -238,6 +242,11 @@ def fingerprint_links(prints: DataFrame, routes: list[np.ndarray], radius: int,
         .groupBy("route", "band").count().where("count > 1")
         .select("route", "band", F.ceil(F.col("count") / shard_rows).cast("int").alias("shards"))
     )
+    return _in_parts(prints, routes, radius, crowd)
+
+
+def _in_parts(prints: DataFrame, routes: list[np.ndarray], radius: int, crowd: DataFrame) -> DataFrame:
+    """Edges of the shards ``crowd(route, band, shards)``, each cut in so many parts of which every two meet."""
     shards = (
         prints.mapInArrow(_routed(routes, True), "route int, band long, fp binary, rep long")
         .join(crowd, ["route", "band"])
@@ -266,11 +275,15 @@ def simhash_groups(docs: DataFrame, width: int = 3, radius: int = 2, words: int
     return prints.join(label, "fp").select("doc_id", F.lower(F.hex("fp")).alias("fingerprint"), "component_id")
 
 
-def fingerprint_candidates(prints: DataFrame, routes: list[np.ndarray], radius: int, shard_rows: int = 1024) -> DataFrame:
-    """As ``fingerprint_links``, in one shuffle; crowded routes are searched in slices, so links between slices may be missing."""
+def fingerprint_candidates(prints: DataFrame, routes: list[np.ndarray], radius: int, shard_rows: int = 4096) -> DataFrame:
+    """As ``fingerprint_links``; shards of up to ``shard_rows`` are searched in one shuffle, which names the larger ones for a second."""
     order = ["route", "band"]
     rows = prints.mapInArrow(_routed(routes, True), "route int, band long, fp binary, rep long").repartition(*order).sortWithinPartitions(*order, "fp")
-    return rows.select(*order, *[F.lit(0).alias(c) for c in ("p", "q", "own")], "fp", "rep").mapInArrow(_search(radius, shard_rows), "a long, b long")
+    found = rows.select(*order, *[F.lit(0).alias(c) for c in ("p", "q", "own")], "fp", "rep").mapInArrow(_search(radius, shard_rows), "route int, a long, b long")
+    found = materialize(found, "fingerprint-candidates")
+    links = found.where("route is null").select("a", "b")
+    crowd = found.where("route is not null").select("route", F.col("a").alias("band"), F.ceil(F.col("b") / shard_rows).cast("int").alias("shards"))
+    return links if crowd.isEmpty() else links.union(_in_parts(prints, routes, radius, crowd))
 
 
 def shingle_set(text: bytes, width: int) -> np.ndarray:
@@ -496,6 +509,7 @@ def near_copy_groups(docs: DataFrame, width: int = 5, words: int = 4, radius: in
     discard(profiles)
     prints = materialize(own.groupBy("fp").agg(F.min("rep").alias("rep")), "fingerprint-classes")
     links = fingerprint_candidates(prints, sampled_routes(64 * words, sample, routes), radius)
+    links = links.union(own.join(prints.select("fp", F.col("rep").alias("b")), "fp").select("rep", "b"))  # sets of one fingerprint
     tokens = own.select("rep", "size", F.posexplode("prefix").alias("pos", "token"))
     found = tokens.repartition("token").sortWithinPartitions("token", "rep").mapInArrow(_prefix_pairs(share, crowd), "token long, a long, b long, pos int")
     found = materialize(found, "prefix-pairs")

@@ -89,3 +89,38 @@ def test_crowded_groups(spark):
     want = kept_by_force(texts)
     assert stage(spark, texts, crowd=8) == want
     assert stage(spark, texts) == want
+
+
+def test_candidates_of_crowded_shards(spark):
+    """Fingerprints of one shard are linked across its parts, too: chains of steps within the radius, dealt to many parts."""
+    from series_engine.llm.simhash_bktree import fingerprint_candidates
+
+    rng = np.random.RandomState(8)
+    prints = []
+    for c in range(4):  # chains whose bits after the first 20 drift
+        bits = rng.randint(0, 2, 256).astype(np.uint8)
+        bits[:20] = c % 2
+        for k in range(40):
+            at = 20 + rng.choice(236, 6, replace=False)
+            bits = bits.copy()
+            bits[at] ^= 1
+            prints.append((bytearray(np.packbits(bits).tobytes()), 100 * c + k))
+    x = np.unpackbits(np.array([list(p) for p, _ in prints], np.uint8), axis=1)
+    low = {r: r for _, r in prints}
+
+    def root(i):
+        while low[i] != i:
+            i = low[i]
+        return i
+
+    for a, b in zip(*np.nonzero(((x[:, None] != x[None]).sum(axis=2) <= 8) & (x[:, None, 0] == x[None, :, 0]))):
+        u, v = root(prints[a][1]), root(prints[b][1])
+        low[max(u, v)] = min(u, v)
+    want = {i: root(i) for i in low}
+    df = spark.createDataFrame(prints, "fp binary, rep long")
+    for most in (8, 16, 4096):
+        low.update({i: i for i in low})
+        for a, b in fingerprint_candidates(df, [np.arange(20)], 8, shard_rows=most).collect():
+            u, v = root(a), root(b)
+            low[max(u, v)] = min(u, v)
+        assert {i: root(i) for i in low} == want
